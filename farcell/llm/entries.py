@@ -5,7 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from farcell.llm import decontam, license_scan, simhash, vector_dedup
 from farcell.llm.common import load, scratch
 from farcell.llm.packing import pack
 from farcell.llm.token_files import read_token_files, write_token_files
@@ -17,20 +19,37 @@ def vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held = decontam.contaminated(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
+    return held.select("doc_id", "item_id", "n_windows", "n_found", F.round("share", 6).alias("share"), "n_slots")
+
+
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch(spark, "tokens")
     manifest = write_token_files(load(spark, sf_dir, "documents"), path, vocabulary())
     return read_token_files(manifest, path)
 
 
+def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan(load(spark, sf_dir, "documents"))
+
+
+def op7_vector_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_dedup.near_vectors(load(spark, sf_dir, "embeddings"))
+
+
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(load(spark, sf_dir, "documents"), vocabulary())
 
 
+def op9_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_groups(load(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op3_token_files, op8_best_fit_packing]
+    found = [op2_decontamination, op3_token_files, op4_license_scan, op7_vector_dedup, op8_best_fit_packing, op9_simhash_dedup]
     return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_decontamination": decontam.sql(), "op4_license_scan": license_scan.sql(), "op7_vector_dedup": vector_dedup.sql()}
