@@ -7,6 +7,7 @@ import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -57,3 +58,8 @@ def id_and_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{table}.parquet")
+
+
+def widened(schema: StructType, **added: str) -> StructType:
+    """A new schema with more fields, given as name=type."""
+    return StructType([*schema.fields, *(f for name, kind in added.items() for f in StructType.fromDDL(f"`{name}` {kind}").fields)])

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import id_and_text, written
+from farcell.llm.common import fresh, id_and_text, widened, written
 from farcell.llm.graph import components
 
 MAX_BITS = 3
@@ -152,14 +152,45 @@ def near_pairs(classes: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     return met.select(F.col("p.bits").alias("a"), F.col("s.bits").alias("b")).distinct()
 
 
-def near_groups(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, fingerprint, component_id) of every row."""
-    rows = written(fingerprints(docs, shingle, id_col, text_col), "fingerprints")
+def group_names(rows: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
+    """(bits, component_id) of every distinct fingerprint of (doc_id, bits)."""
     classes = written(rows.groupBy("bits").agg(F.min("doc_id").alias("least")), "classes")
     roots = components(near_pairs(classes, max_bits), label="simhash")
     rooted = classes.join(roots, classes.bits == roots.node, "left").select("bits", "least", F.coalesce("root", "bits").alias("root"))
     rooted = written(rooted, "rooted")
     ids = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = written(rooted.join(ids, "root").select("bits", "component_id"), "named")
+    return written(rooted.join(ids, "root").select("bits", "component_id"), "named")
+
+
+def near_groups(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, fingerprint, component_id) of every row."""
+    rows = written(fingerprints(docs, shingle, id_col, text_col), "fingerprints")
+    named = group_names(rows, max_bits)
     # a fingerprint may hold a third of all rows: adaptive execution splits that side, the other has one row for it
     return rows.join(named, "bits").select("doc_id", F.lower(F.lpad(F.hex("bits"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of each group, with all its columns: the least doc_id (null last), of repeated ids the first read.
+
+    Rows get a number of their own, written with them, as ids may repeat; only numbers and fingerprints are grouped.
+    """
+    bits, row = fresh(docs, "bits_"), fresh(docs, "row_")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = batch.column(batch.schema.get_field_index(text_col))
+            found = np.array([fingerprint(x.as_py() or "", shingle) for x in texts], np.uint64).view(np.int64)
+            yield batch.append_column(bits, pa.array(found))
+
+    cast = docs.withColumn(text_col, docs[text_col].cast("string"))
+    marked = written(cast.mapInArrow(run, widened(cast.schema, **{bits: "long"})).withColumn(row, F.monotonically_increasing_id()), "marked")
+    rows = marked.select(F.col(id_col).cast("long").alias("doc_id"), F.col(bits).alias("bits"), F.col(row).alias("row"))
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    first = rows.groupBy("bits").agg(F.min(order).alias("first"))
+    classes = written(first, "classes")
+    roots = components(near_pairs(classes, max_bits), label="simhash")
+    named = classes.join(roots, classes.bits == roots.node, "left").groupBy(F.coalesce("root", "bits")).agg(F.min("first").alias("first"))
+    kept = named.select(F.col("first.row").alias("kept"))
+    gone = written(rows.join(kept, F.col("row") == F.col("kept"), "left_anti").select(F.col("row").alias("gone")), "gone")
+    return marked.join(gone, F.col(row) == F.col("gone"), "left_anti").drop(bits, row)
