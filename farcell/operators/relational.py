@@ -51,7 +51,7 @@ def rank_rivals(points: DataFrame, group: DataFrame, policy: str = "row_number")
     """(pid, qid, k) ranks of members by distance, furthest first; policy is the name of a ranking function."""
     pairs = points.crossJoin(F.broadcast(group.select(F.col("pid").alias("qid"), F.col("x").alias("qx"), F.col("y").alias("qy")))).withColumn("d", d2(F.col("x"), F.col("y"), F.col("qx"), F.col("qy")))
     order = (F.desc("d"), "qid") if policy == "row_number" else (F.desc("d"),)
-    return pairs.select("pid", "qid", getattr(F, policy)().over(Window.partitionBy("pid").orderBy(*order)).alias("k"))
+    return pairs.select("pid", "qid", getattr(F, policy)().over(Window.partitionBy("pid").orderBy(*order)).cast("long").alias("k"))
 
 
 def ring_edges(ring: DataFrame) -> DataFrame:

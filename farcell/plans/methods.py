@@ -542,11 +542,11 @@ def bi_cell_disk(spark, sf):
     return at_sites(lambda q: W.bi_cell(p, q, ring), _first_corners(ring))
 
 
-@register(O.bi(ORDERS, SUPP, "g.pid <= 20"))
+@register(O.bi(ORDERS, SUPP, "g.pid <= 60"))
 def bi_pick_any(spark, sf):
     p, g = _bi(spark, sf)
     ring = H.collect_hull(g)
-    return at_sites(lambda q: W.bi_cell(p, q, ring), [(r.pid, r.x, r.y) for r in g.where("pid <= 20").collect()])
+    return at_sites(lambda q: W.bi_cell(p, q, ring), [(r.pid, r.x, r.y) for r in g.where("pid <= 60").collect()])
 
 
 @register(O.bi(ORDERS, SUPP, _SOME))
@@ -678,7 +678,7 @@ def owned_subspace(spark, sf):
     return at_sites(lambda q: W.mono_hull_cell(p, q, ring), SITES[:3])
 
 
-_GROUPS = "SELECT {g} AS gid, pid AS qid, x, y FROM ({s}) t"
+_GROUPS = "SELECT {g}::BIGINT AS gid, pid AS qid, x, y FROM ({s}) t"
 
 
 def _batch_sql() -> str:

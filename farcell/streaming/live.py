@@ -80,7 +80,7 @@ def windowed_census(points: DataFrame, ring: list[Pt], width: str = "1 day", sli
     """(start, qid, n_owned) by tumbling or sliding windows of event time; `late` sets a watermark."""
     if late:
         points = points.withWatermark("ts", late)
-    owners = F.greatest(*[F.struct(((F.col("x") - p.x) * (F.col("x") - p.x) + (F.col("y") - p.y) * (F.col("y") - p.y)).alias("d"), F.lit(-p.pid).alias("n")) for p in ring], F.lit(None))
+    owners = F.greatest(*[F.struct(((F.col("x") - p.x) * (F.col("x") - p.x) + (F.col("y") - p.y) * (F.col("y") - p.y)).alias("d"), F.lit(-p.pid).cast("long").alias("n")) for p in ring])
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
     return points.withColumn("qid", -owners["n"]).groupBy(w.alias("w"), "qid").agg(F.count(F.lit(1)).alias("n_owned")).select(F.col("w.start").alias("start"), "qid", "n_owned")
 
