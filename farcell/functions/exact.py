@@ -105,15 +105,26 @@ class FarCell:
         return True
 
 
-def open_cell(q, low: int = 0, high: int = SIDE) -> FarCell:
-    """The whole space, grown to hold q."""
-    x0, x1, y0, y1 = min(low, q[0]), max(high, q[0]), min(low, q[1]), max(high, q[1])
+#: Coordinates stay within this bound, so squared distances and half-planes fit 64 bits.
+WIDE = 1 << 29
+
+
+def space_of(places: Iterable) -> tuple[int, int, int, int]:
+    """The box of some places: of all points, or of their hull's corners."""
+    xs, ys = zip(*((p[0], p[1]) for p in places))
+    return min(xs), min(ys), max(xs), max(ys)
+
+
+def open_cell(q, low: int = -WIDE, high: int = WIDE, space: tuple[int, int, int, int] | None = None) -> FarCell:
+    """The whole space that points lie in, grown to hold q."""
+    x0, y0, x1, y1 = space or (low, low, high, high)
+    x0, y0, x1, y1 = min(x0, q[0]), min(y0, q[1]), max(x1, q[0]), max(y1, q[1])
     return FarCell((q[0], q[1]), [], [(Fraction(x), Fraction(y)) for x, y in ((x0, y0), (x1, y0), (x1, y1), (x0, y1))])
 
 
-def far_cell(q, rivals: Iterable, low: int = 0, high: int = SIDE) -> FarCell:
+def far_cell(q, rivals: Iterable, low: int = -WIDE, high: int = WIDE, space: tuple[int, int, int, int] | None = None) -> FarCell:
     """The far cell of q among rivals; rivals at q's own place are left out."""
-    cell = open_cell(q, low, high)
+    cell = open_cell(q, low, high, space)
     for c in rivals:
         if (c[0], c[1]) != (q[0], q[1]):
             cell.clip(half_plane(q, c))

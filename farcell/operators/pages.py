@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from farcell.functions.columns import box_inside, box_meets, in_cell
-from farcell.functions.exact import FarCell, Pt, box_distances, box_may_cut, box_may_meet, box_offsets, hull_of, open_cell, side_of, turn
+from farcell.functions.exact import FarCell, Pt, box_distances, box_may_cut, box_may_meet, box_offsets, hull_of, open_cell, side_of, space_of, turn
 from farcell.operators.hull import collect_hull, local_hulls
 from farcell.operators.owned import at, none_of
 
@@ -133,7 +133,10 @@ def progressive(index: Index, q, order: str = "minmax", wave: int = 4, largest:
     rank = {"min": 0, "max": 1, "minmax": 2}[order]
     heap = [(-box_distances(q, b)[rank], i) for i, b in index.boxes.items()]
     heapq.heapify(heap)
-    cell, seen, waiting, touched = open_cell(q), [], [], 0
+    if not index.boxes:
+        return none_of(index.pages), 0
+    space = space_of([b[:2] for b in index.boxes.values()] + [b[2:] for b in index.boxes.values()])
+    cell, seen, waiting, touched = open_cell(q, space=space), [], [], 0
     qp = (q.x, q.y)
 
     def shrink(ids: list[int]) -> None:
