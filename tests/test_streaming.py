@@ -26,7 +26,7 @@ def test_census_and_standing_query(spark, sf, tmp_path):
     points, batch = stream(spark, sf, tmp_path)
     got = {r.qid: r.n_owned for r in live.collect_stream(live.stream_census(points, _LIVE), "census", f"file://{tmp_path}/c1").collect()}
     assert sum(got.values()) == batch.count()
-    cell = far_cell(_LIVE[0], _LIVE)
+    cell = far_cell(_LIVE[1], _LIVE)
     rows = live.collect_stream(live.stream_owned(points, cell), "standing", f"file://{tmp_path}/c2", "append")
     assert rows.count() == live.stream_owned(batch, cell).count() > 0
 
