@@ -26,7 +26,7 @@ def in_planes(cons, x="x", y="y") -> Column:
 
 
 def in_cell(cell: FarCell, x="x", y="y") -> Column:
-    return F.lit(False) if cell.empty else in_planes(cell.cons, x, y)
+    return F.lit(False) if cell.empty else in_planes(cell.edges(), x, y)
 
 
 def hull_side(ring, x="x", y="y") -> Column:

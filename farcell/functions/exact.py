@@ -86,6 +86,10 @@ class FarCell:
         xs, ys = zip(*self.ring)
         return math.floor(min(xs)), math.floor(min(ys)), math.ceil(max(xs)), math.ceil(max(ys))
 
+    def edges(self) -> list[tuple[int, int, int]]:
+        """The half-planes that still bound the polygon; the others follow from them within the space."""
+        return [(a, b, c) for a, b, c in self.cons if any(a * x + b * y == c for x, y in self.ring)]
+
     def clip(self, plane: tuple[int, int, int]) -> bool:
         """Cut by one half-plane; whether anything was cut off."""
         a, b, c = plane

@@ -16,7 +16,9 @@ def owned(q, rivals, points):
 
 
 def in_cons(cell, p):
-    return not cell.empty and all(a * p[0] + b * p[1] <= c for a, b, c in cell.cons)
+    every = [not cell.empty and all(a * p[0] + b * p[1] <= c for a, b, c in cons) for cons in (cell.cons, cell.edges())]
+    assert every[0] == every[1]
+    return every[0]
 
 
 def test_hull_of_small_and_degenerate():
