@@ -2,8 +2,7 @@
 
 from __future__ import annotations
 
-from farcell.functions.exact import SIDE, circle_samples
-from farcell.sources.points import points_sql
+from farcell.functions.exact import circle_samples
 
 D2 = "(({a}.x - {b}.x) * ({a}.x - {b}.x) + ({a}.y - {b}.y) * ({a}.y - {b}.y))"
 
@@ -75,5 +74,3 @@ def planes(site, corners: str) -> str:
     qx, qy = site
     return f"(SELECT 2 * ({qx} - x) AS a, 2 * ({qy} - y) AS b, {qx}::BIGINT * {qx} + {qy}::BIGINT * {qy} - x * x - y * y AS c FROM ({corners}) t WHERE x <> {qx} OR y <> {qy})"
 
-
-__all__ = ["SIDE", "bi", "boxes", "d2", "hull", "kernel", "mono", "owners", "packed", "planes", "points_sql", "ring", "values"]

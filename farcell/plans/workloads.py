@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from farcell.functions.exact import half_plane
+from farcell.functions.exact import box_may_meet, far_cell, half_plane
 from farcell.operators import hull as H
 from farcell.operators import owned as W
 from farcell.operators import pages as G
@@ -184,18 +184,48 @@ def early_stop(p, q):
     return p.crossJoin(F.broadcast(r)).groupBy("pid").agg(F.coalesce(F.min(F.when(further, F.col("k"))), F.max("k")).cast("long").alias("examined"))
 
 
-def measured(spark, sf, name: str, sites, page_rows: int = G.PAGE_ROWS):
-    """Runs of the one-colour methods with their page accesses: early-stop brute force reads all pages once a point block."""
+def measured(spark, sf, name: str, sites, page_rows: int = G.PAGE_ROWS, brute: bool = True):
+    """Runs of the one-colour methods at some sites, with page accesses.
+
+    The hull is known before (static P). Early-stop brute force is charged a pass over the pages for each page of points,
+    half of it on average; that is its stated bound with an even chance of an early end.
+    """
     p = load_points(spark, sf, name).persist()
     pages = G.pack(p, page_rows).persist()
-    ring, m, n = H.collect_hull(p), M.Meter(spark), p.count()
-    leaves = -(-n // page_rows)
+    ring, index, m = H.collect_hull(p), G.index_of(pages), M.Meter(spark)
+    leaves = len(index.boxes)
+
+    def by_hull(q):
+        index.touched = set()
+        answer = G.cell_scan(index, W.mono_cell(ring, q))
+        return answer, len(index.touched)
+
     for i, x, y in sites:
-        index = G.index_of(pages)
-        m.run(name, "hull cell", i, lambda: (G.cell_scan(index, cell := W.mono_cell(ring, (x, y))), 0 if cell.empty else len(index.touched)))
-        m.rows[-1] = (*m.rows[-1][:4], len(index.touched), *m.rows[-1][5:])
-        m.run(name, "progressive", i, lambda: G.progressive(G.index_of(pages), (x, y)))
-        m.run(name, "brute early", i, lambda: (W.mono_brute_early(p, (x, y)), leaves + leaves * leaves // 2))
+        m.run(name, "hull cell", i, lambda: by_hull((x, y)))
+        m.run(name, "progressive", i, lambda: G.progressive(index, (x, y)))
+        if brute:
+            m.run(name, "brute early", i, lambda: (W.mono_brute_early(p, (x, y)), leaves + leaves * leaves // 2))
+    return m.frame()
+
+
+def measured_upkeep(spark, sf, name: str, page_rows: int = G.PAGE_ROWS):
+    """Every corner deleted in turn by probes: driver CPU and pages touched a deletion."""
+    p = load_points(spark, sf, name).persist()
+    ring, index, m = H.collect_hull(p), G.index_of(G.pack(p, page_rows).persist()), M.Meter(spark)
+    for c in ring:
+        index.touched = set()
+        m.run(name, "probe", c.pid, lambda: (H.hull_frame(spark, G.hull_delta(ring, "delete", c, index)), len(index.touched)))
+        index.touched = set()
+        m.run(name, "triangle", c.pid, lambda: (H.hull_frame(spark, G.hull_delta(ring, "delete", c, index, how="triangle")), len(index.boxes)))
     return m.frame()
 
 
+def measured_two_colours(spark, sf, group: str = "PT_PART", page_rows: int = G.PAGE_ROWS, name: str = "PT_ORDERS"):
+    """Pages of the range query for corners of groups of growing size in 3 % of the space, against brute force."""
+    p = load_points(spark, sf, name).persist()
+    index, rows = G.index_of(G.pack(p, page_rows).persist()), []
+    for n in SIZES:
+        ring = H.collect_hull(load_group(spark, sf, group, 3, n))
+        hits = [sum(box_may_meet(far_cell(q, ring), b) for b in index.boxes.values()) for q in ring]
+        rows.append((n, len(ring), sum(hits) / len(hits), float(len(index.boxes))))
+    return spark.createDataFrame(rows, "members int, corners int, pages double, pages_brute double")
