@@ -94,3 +94,27 @@ def collect_stream(df: DataFrame, name: str, checkpoint: str, mode: str = "compl
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
     return df.sparkSession.table(name)
+
+
+def stream_group_hull(points: DataFrame, key: str) -> DataFrame:
+    """(grp, seen, pid, x, y): the corners of every group after each batch that has rows of it; insert-only, corners are the state."""
+    import pandas as pd
+
+    def step(group, batches, state):
+        pids, xs, ys, seen = state.get if state.exists else ([], [], [], 0)
+        ring = [Pt(x, y, p) for p, x, y in zip(pids, xs, ys)]
+        for b in batches:
+            ring = hull_of([*ring, *map(Pt, b["x"].tolist(), b["y"].tolist(), b["pid"].tolist())])
+            seen += len(b)
+        state.update(([p.pid for p in ring], [p.x for p in ring], [p.y for p in ring], seen))
+        yield pd.DataFrame({"grp": group[0], "seen": seen, "pid": [p.pid for p in ring], "x": [p.x for p in ring], "y": [p.y for p in ring]})
+
+    rows = points.select(F.col(key).cast("string").alias("grp"), "pid", "x", "y")
+    return rows.groupBy("grp").applyInPandasWithState(step, "grp string, seen long, pid long, x long, y long", "pids array<long>, xs array<long>, ys array<long>, seen long", "append", "NoTimeout")
+
+
+def pair_updates(inserts: DataFrame, deletes: DataFrame, within: str = "1 hour", late: str = "1 hour") -> DataFrame:
+    """Deletes met with the insert of their pid not longer before than `within`: a stream-stream interval join; rows later than `late` are dropped."""
+    a = inserts.select(F.col("pid"), F.col("ts").alias("inserted")).withWatermark("inserted", late)
+    b = deletes.select(F.col("pid").alias("gone"), F.col("ts").alias("deleted")).withWatermark("deleted", late)
+    return a.join(b, F.expr(f"pid = gone AND deleted >= inserted AND deleted <= inserted + INTERVAL {within}")).select("pid", "inserted", "deleted")

@@ -45,3 +45,18 @@ def test_duplicates_go(spark, sf, tmp_path):
     twice = points.unionByName(points)
     got = live.collect_stream(live.deduplicated(twice, "60 days").select("pid"), "dedup", f"file://{tmp_path}/c5", "append")
     assert got.count() == batch.count() and Pt(0, 0, 1) == _LIVE[0]
+
+
+def test_group_hulls_equal_batch(spark, sf, tmp_path):
+    points, batch = stream(spark, sf, tmp_path)
+    rows = live.collect_stream(live.stream_group_hull(points, "event_type"), "groups", f"file://{tmp_path}/c6", "append").collect()
+    for kind in {r.event_type for r in batch.select("event_type").distinct().collect()}:
+        last = max(r.seen for r in rows if r.grp == kind)
+        assert {(r.pid, r.x, r.y) for r in rows if r.grp == kind and r.seen == last} == {(p.pid, p.x, p.y) for p in collect_hull(batch.where(F.col("event_type") == kind))}
+
+
+def test_pairs_of_updates(spark, sf, tmp_path):
+    points, batch = stream(spark, sf, tmp_path)
+    moved = points.withColumn("ts", F.expr("ts + INTERVAL 10 MINUTES"))
+    got = live.collect_stream(live.pair_updates(points, moved, late="60 days"), "pairs", f"file://{tmp_path}/c7", "append")
+    assert got.count() == batch.count()
