@@ -51,9 +51,21 @@ def text_of(df: DataFrame, column: str = "text") -> Column:
     return F.coalesce(df[column].cast("string"), F.lit(""))
 
 
+#: Rows that an Arrow batch of texts has at most: bounds the memory of Python workers and of the JVM beside them.
+BATCH_ROWS = 1000
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df, in a session whose Arrow batches have BATCH_ROWS rows at most (a setting that may change at run time)."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= BATCH_ROWS:
+        conf.set(key, str(BATCH_ROWS))
+    return df
+
+
 def id_and_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text) alone, so that other columns and their names cannot matter; null text becomes empty."""
-    return docs.select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("text"))
+    return small_batches(docs).select(docs[id_col].cast("long").alias("doc_id"), text_of(docs, text_col).alias("text"))
 
 
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:

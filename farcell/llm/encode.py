@@ -12,7 +12,7 @@ import re
 from array import array
 
 #: Pieces kept in a worker's cache at most. It bounds memory only; results do not depend on it.
-CACHE_PIECES = 600_000
+CACHE_PIECES = 450_000
 #: Longest piece that is kept.
 CACHE_CHARS = 48
 #: Words that one call of the library gets.

@@ -21,10 +21,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import fresh, widened
+from farcell.llm.common import fresh, small_batches, widened
 
 #: Documents that a model is fitted on, about.
-TRAIN_ROWS = 1600
+TRAIN_ROWS = 1000
 #: Hash buckets of letter n-grams.
 BUCKETS = 4096
 HELD_OUT, FOLDS = 0, 5
@@ -99,7 +99,7 @@ class Hierarchy:
             for a, b in combinations(names, 2):
                 pick = rows & ((of == a) | (of == b))
                 self.pairs.append((level, a, b))
-                weights.append(fit_machine(x[pick], np.where(of[pick] == a, 1, -1).astype(np.float32)))
+                weights.append(fit_machine(x if pick.all() else x[pick], np.where(of[pick] == a, 1, -1).astype(np.float32)))
         self.weights = np.array(weights, np.float64).reshape(len(weights), BUCKETS + 1)
 
     def _decide(self, level: str, names: list[str], margins: np.ndarray) -> tuple[str, float]:
@@ -137,7 +137,7 @@ def _samples(text: str) -> list[np.ndarray]:
 
 def fit(docs: DataFrame, rows: int = TRAIN_ROWS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Hierarchy:
     """The hierarchy, learned from a sample of about `rows` documents that aren't held out."""
-    own = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"), docs[lang_col].cast("string").alias("lang"))
+    own = small_batches(docs).select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"), docs[lang_col].cast("string").alias("lang"))
     own = own.where(~held_out(F.col("doc_id"))).where("text is not null and lang is not null")
     sizes = {r["lang"]: r["count"] for r in own.groupBy("lang").count().collect()}  # a row a language
     if not sizes:
@@ -168,7 +168,7 @@ def predicted(docs: DataFrame, model: Hierarchy, text_col: str = "text", lang_na
             found = [model.predict(t) for t in texts]
             yield batch.append_column(lang_name, pa.array([f[0] for f in found], pa.string())).append_column(score_name, pa.array([f[1] for f in found], pa.float64()))
 
-    cast = docs.withColumn(text_col, docs[text_col].cast("string"))
+    cast = small_batches(docs).withColumn(text_col, docs[text_col].cast("string"))
     return cast.mapInArrow(run, widened(cast.schema, **{lang_name: "string", score_name: "double"}))
 
 

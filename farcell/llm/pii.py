@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from farcell.llm.boosting import BoostedTrees
-from farcell.llm.common import fresh, widened
+from farcell.llm.common import fresh, small_batches, widened
 from farcell.llm.spans import Span, blanked, scan_table
 from farcell.llm.token_files import text_chunks
 
@@ -235,5 +235,5 @@ def redacted(docs: DataFrame, text_col: str = "text") -> DataFrame:
                 out += [t if t is None else blanked(t, base + more, lambda kind: f"[{kind}]") for t, (base, more) in zip(own, find([t or "" for t in own]))]
             yield batch.append_column(name, pa.array(out, pa.string()))
 
-    cast = docs.withColumn(text_col, docs[text_col].cast("string"))
+    cast = small_batches(docs).withColumn(text_col, docs[text_col].cast("string"))
     return cast.mapInArrow(run, widened(cast.schema, **{name: "string"})).withColumn(text_col, F.col(name)).drop(name)

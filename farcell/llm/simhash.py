@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import fresh, id_and_text, widened, written
+from farcell.llm.common import fresh, id_and_text, small_batches, widened, written
 from farcell.llm.graph import components
 
 MAX_BITS = 3
@@ -183,7 +183,7 @@ def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int =
             found = np.array([fingerprint(x.as_py() or "", shingle) for x in texts], np.uint64).view(np.int64)
             yield batch.append_column(bits, pa.array(found))
 
-    cast = docs.withColumn(text_col, docs[text_col].cast("string"))
+    cast = small_batches(docs).withColumn(text_col, docs[text_col].cast("string"))
     marked = written(cast.mapInArrow(run, widened(cast.schema, **{bits: "long"})).withColumn(row, F.monotonically_increasing_id()), "marked")
     rows = marked.select(F.col(id_col).cast("long").alias("doc_id"), F.col(bits).alias("bits"), F.col(row).alias("row"))
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")

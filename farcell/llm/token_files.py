@@ -30,7 +30,7 @@ from farcell.llm.encode import encoder
 BATCH_ROWS = 64
 MANIFEST = "shard int, n_docs long, n_tokens long"
 #: Texts that are encoded in one go: bounds a worker's memory for tables of long texts.
-CHUNK_CHARS = 4_000_000
+CHUNK_CHARS = 3_000_000
 
 
 def text_chunks(texts: list[str]) -> Iterator[slice]:
