@@ -92,7 +92,7 @@ register(f"SELECT owner, count(*) AS n, sum(d2)::BIGINT AS total, min(d2) AS low
 register(f"SELECT owner, arg_max(pid, (d2, -pid)) AS far_pid FROM ({_OWN}) t GROUP BY owner", "agg_argmax")(lambda s, f: _assigned(s, f).groupBy("owner").agg(F.max_by("pid", F.struct("d2", -F.col("pid"))).alias("far_pid")))
 register(f"SELECT count(DISTINCT owner) AS owners FROM ({_OWN}) t", "agg_distinct_owner")(lambda s, f: _assigned(s, f).agg(F.countDistinct("owner").alias("owners")))
 register(None, "agg_approx_distinct")(lambda s, f: _assigned(s, f).agg(F.approx_count_distinct("d2", 0.02).alias("distances")))
-register(f"SELECT owner, round(quantile_cont(d2::DOUBLE, 0.5), 1) AS p50, round(quantile_cont(d2::DOUBLE, 0.95), 1) AS p95 FROM ({_OWN}) t GROUP BY owner", "agg_percentile")(lambda s, f: _assigned(s, f).groupBy("owner").agg(F.round(F.percentile("d2", 0.5), 1).alias("p50"), F.round(F.percentile("d2", 0.95), 1).alias("p95")))
+register(f"SELECT owner, quantile_disc(d2, 0.5)::BIGINT AS p50, quantile_disc(d2, 0.95)::BIGINT AS p95 FROM ({_OWN}) t GROUP BY owner", "agg_percentile")(lambda s, f: _assigned(s, f).groupBy("owner").agg(F.expr("CAST(percentile_disc(0.5) WITHIN GROUP (ORDER BY d2) AS BIGINT) AS p50"), F.expr("CAST(percentile_disc(0.95) WITHIN GROUP (ORDER BY d2) AS BIGINT) AS p95")))
 register(f"SELECT owner, array_to_string(list_sort(list(pid)), ',') AS pids FROM ({O.owners(CUST, SUPP)}) t GROUP BY owner", "agg_collect_owned")(
     lambda s, f: W.assign_owner(load_points(s, f, "PT_CUST"), H.collect_hull(load_points(s, f, "QG_SUPP"))).groupBy("owner").agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_list("pid")), lambda p: p.cast("string"))).alias("pids"))
 )
