@@ -47,6 +47,9 @@ SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >=
 _MONO_SITES = SITES + [(100 + i, x, y) for i, x, y in query_points(20)]
 for _key, _name, _step in (("w_mono_un", "PT_ORDERS", 10), ("w_mono_cluster", "PT_CLUST", 1), ("w_mono_map", "PT_MAP", 50)):
     register(_mono_workload(_name, _MONO_SITES, _step)[0], _key)(_mono_workload(_name, _MONO_SITES, _step)[1])
+# The same over every point; w_mono_un and w_mono_map answer for the sample in their SQL alone.
+for _key, _name in (("w_mono_un_all", "PT_ORDERS"), ("w_mono_map_all", "PT_MAP")):
+    register(_mono_workload(_name, _MONO_SITES, 1)[0], _key)(_mono_workload(_name, _MONO_SITES, 1)[1])
 
 
 def _ratio_sql(groups) -> str:
@@ -109,6 +112,14 @@ def w_scale_mono(spark, sf):
     return sites_frame(spark, SITES).select(F.col("pid").alias("qid")).join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
 
 
+@register(f"WITH p AS ({_grown_sql(_COPIES)}), q(qid, x, y) AS {O.values(SITES)}, m AS (SELECT s.pid, s.x, s.y, max({O.d2('s', 'r')}) AS most FROM p s, p r GROUP BY s.pid, s.x, s.y) SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >= m.most GROUP BY q.qid")
+def w_scale_mono_all(spark, sf):
+    """w_scale_mono over every point; that one answers for the sample in its SQL alone."""
+    p = _grown(spark, sf, _COPIES)
+    found = W.mono_batch(p, sites_frame(spark, SITES), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
+    return sites_frame(spark, SITES).select(F.col("pid").alias("qid")).join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
+
+
 @register(f"WITH g AS ({group_sql('PT_DOCS', 3, 1000)}), h AS (SELECT pid, x, y FROM {O.hull(group_sql('PT_DOCS', 3, 1000))} t), p AS ({_grown_sql(_COPIES)}), m AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'g')}) AS most FROM p, g GROUP BY p.pid, p.x, p.y) SELECT h.pid AS qid, count(m.pid) AS n_owned FROM h LEFT JOIN m ON {O.d2('m', 'h')} >= m.most GROUP BY h.pid")
 def w_scale_bi(spark, sf):
     ring = H.collect_hull(load_group(spark, sf, "PT_DOCS", 3, 1000))

@@ -167,3 +167,17 @@ def test_round_trips(spark, sf, tmp_path, kind):
     points = load_points(spark, sf, "PT_CUST")
     save(points, f"file://{tmp_path}/{kind}", kind)
     assert sorted(map(tuple, read_points(spark, f"file://{tmp_path}/{kind}", kind).collect())) == sorted(map(tuple, points.collect()))
+
+
+def test_whole_workloads_count_every_point(spark, sf):
+    """No sample of the asked points: counts of each site over all of P, rivals by brute force."""
+    from farcell.plans import catalog
+    from farcell.plans.methods import SITES
+    from farcell.plans.workloads import _MONO_SITES, _grown
+
+    for key, points, sites in (("w_mono_un_all", load_points(spark, sf, "PT_ORDERS"), _MONO_SITES), ("w_mono_map_all", load_points(spark, sf, "PT_MAP"), _MONO_SITES), ("w_scale_mono_all", _grown(spark, sf, 4), SITES)):
+        own = [Pt(r.x, r.y, r.pid) for r in points.collect()]
+        ring = hull_of(own)
+        most = [(p, max(d2(p, r) for r in ring)) for p in own]
+        want = {i: sum(d2(p, Pt(x, y)) >= m for p, m in most) for i, x, y in sites}
+        assert {r.qid: r.n_owned for r in catalog.queries()[key](spark, sf).collect()} == want
