@@ -13,6 +13,7 @@ from farcell.llm.common import load, written
 from farcell.llm.decontam import without_contaminated
 from farcell.llm.entries import vocabulary
 from farcell.llm.language import identified_only
+from farcell.llm.near_copies import LEAST_SHARE
 from farcell.llm.packing import pack
 from farcell.llm.pii import redacted
 from farcell.llm.simhash import one_of_each_group
@@ -24,8 +25,8 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document, the one with the least doc_id, of each group of near copies."""
-    return one_of_each_group(docs)
+    """Keeps one document, the one with the least doc_id, of each group of near copies: by SimHash, then by shared five-word shingles."""
+    return one_of_each_group(docs, least_share=LEAST_SHARE)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from farcell.llm.common import fresh, id_and_text, small_batches, widened, written
 from farcell.llm.graph import components
+from farcell.llm.near_copies import near_copies
 
 MAX_BITS = 3
 SHINGLE = 3
@@ -170,9 +171,11 @@ def near_groups(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGL
     return rows.join(named, "bits").select("doc_id", F.lower(F.lpad(F.hex("bits"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text", least_share: float | None = None) -> DataFrame:
     """One row of each group, with all its columns: the least doc_id (null last), of repeated ids the first read.
 
+    With least_share, of the rows that are left one of each group of near copies by shared five-word shingles (near_copies).
+
     Rows get a number of their own, written with them, as ids may repeat; only numbers and fingerprints are grouped.
     """
     bits, row = fresh(docs, "bits_"), fresh(docs, "row_")
@@ -193,4 +196,7 @@ def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int =
     named = classes.join(roots, classes.bits == roots.node, "left").groupBy(F.coalesce("root", "bits")).agg(F.min("first").alias("first"))
     kept = named.select(F.col("first.row").alias("kept"))
     gone = written(rows.join(kept, F.col("row") == F.col("kept"), "left_anti").select(F.col("row").alias("gone")), "gone")
+    if least_share is not None:
+        left = marked.join(gone, F.col(row) == F.col("gone"), "left_anti")
+        gone = gone.union(near_copies(left.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), least_share))
     return marked.join(gone, F.col(row) == F.col("gone"), "left_anti").drop(bits, row)

@@ -102,3 +102,20 @@ def test_odd_vectors(spark):
     table = spark.createDataFrame([(*r, "x", 1) for r in rows], "vec_id long, embedding array<double>, label int, rep string, copies long")
     assert sorted(map(tuple, vector_dedup.near_vectors(table).collect())) == plain_vectors(rows)
     assert vector_dedup.near_vectors(table.limit(0)).collect() == []
+
+
+def test_near_copies_beyond_the_bit_limit(spark):
+    """An edited copy over three bits away goes; a text that shares less than 0.8 of the shingles stays."""
+    import random
+
+    import corpus_pipeline
+
+    rng = random.Random(3)
+    words = [f"w{rng.randrange(10_000)}" for _ in range(120)]
+    near, far = words[:40] + ["changed"] + words[41:80] + ["other"] + words[81:], [w if k % 20 else "x" for k, w in enumerate(words)]
+    texts = [" ".join(t) for t in (words, near, near[:-1], far)] + ["", None, "lone text"]
+    assert (plain_fingerprint(texts[0]) ^ plain_fingerprint(texts[1])).bit_count() > 3
+    kept = corpus_pipeline.near_dedup_stage(spark, docs(spark, texts), "")
+    assert kept.columns == docs(spark, []).columns
+    assert sorted(r.doc_id for r in kept.collect()) == [0, 3, 4, 6]
+    assert corpus_pipeline.near_dedup_stage(spark, docs(spark, []), "").count() == 0
