@@ -1,10 +1,12 @@
 """Near copies by the Jaccard share of word shingles, beside SimHash (operator 9) in the pipeline.
 
-Candidates meet in bands of minimum hashes: BANDS bands of BAND_ROWS hashes each, so that a pair at LEAST_SHARE misses
-all bands with probability (1 - 0.8^4)^32, about 5e-8, and closer pairs less. Candidates are verified on the whole
-texts' shingle sets. First every row of a band's bucket is compared with the bucket's least row, and groups that this
-finds keep one row; then all pairs of the rows that are left. So no two kept rows that share a band are near copies,
-and a large group of near copies costs pairs in proportion to its rows.
+Candidates come from prefix filtering, which is exact: two shingle sets with a share of least_share or more have one of
+the first n - ceil(least_share * n) + 1 shingles in common, in any order that is one for all texts. The order takes the
+shingles that are rare in the whole table first (by a count of fixed size over all texts), so a passage that many texts
+share gives no candidates unless it is nearly all of them. Candidates are verified on the whole texts' shingle sets.
+First every row of a key is compared with the key's row of most shared keys, and groups that this finds keep one row, again while the
+rows left would make more pairs than there are keys; then all pairs of the rows that are left. So no two kept rows are near copies, every row that goes is tied to a kept one by near
+copies, and a large group of near copies costs pairs in proportion to its rows.
 
 A shingle is SHINGLE neighbouring words in lower case; a shorter text is one shingle; a text without words has no near copy.
 """
@@ -12,6 +14,7 @@ A shingle is SHINGLE neighbouring words in lower case; a shorter text is one shi
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -23,56 +26,127 @@ from farcell.llm.graph import components
 
 LEAST_SHARE = 0.8
 SHINGLE = 5
-BANDS, BAND_ROWS = 32, 4
-SEED = 43
-#: Shingles whose hashes are multiplied at once.
-BLOCK = 512
+#: Counters of the frequency table that orders shingles: its size, here and on executors, rests on nothing else.
+COUNTERS = 1 << 18
+#: Rounds of comparing keys with one row of theirs at most, while pairs of the rows left would outnumber the keys.
+ROUNDS = 3
 ORDER = "struct(doc_id is null, doc_id, row)"
+_BASE = 0x9E3779B97F4A7C15
+_INVERSE = pow(_BASE, -1, 1 << 64)
+_MIX = np.array([pow(0xBF58476D1CE4E5B9, 2 * k + 1, 1 << 64) for k in range(SHINGLE)], np.uint64)
+_BLANK = np.array([c in b" \t\n\x0b\x0c\r" for c in range(256)])
+
+
+class Shingler:
+    """Distinct hashes of a text's shingles, from prefix sums of a polynomial over its bytes."""
+
+    def __init__(self):
+        self._grow(1 << 14)
+
+    def _grow(self, n: int) -> None:
+        self.up, self.down = (np.multiply.accumulate(np.append(np.uint64(1), np.full(n - 1, base, np.uint64))) for base in (_BASE, _INVERSE))
+
+    def words(self, text: str) -> np.ndarray:
+        raw = np.frombuffer(text.lower().encode("utf-8", "surrogatepass"), np.uint8)
+        if len(raw) >= len(self.up):
+            self._grow(2 * len(raw))
+        ink = np.concatenate([[False], ~_BLANK[raw], [False]])
+        edge = np.nonzero(ink[1:] != ink[:-1])[0]
+        begin, end = edge[::2], edge[1::2]
+        if not len(begin):
+            return np.zeros(0, np.uint64)
+        sums = np.append(np.uint64(0), np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * self.up[: len(raw)], dtype=np.uint64))
+        h = (sums[end] - sums[begin]) * self.down[begin]
+        h ^= h >> np.uint64(32)
+        h *= np.uint64(0xD6E8FEB86659FD93)
+        return h ^ h >> np.uint64(29)
+
+    def __call__(self, text: str | None) -> np.ndarray:
+        h = self.words(text or "")
+        if not len(h):
+            return h
+        size = min(SHINGLE, len(h))
+        n = len(h) - size + 1
+        runs = sum((h[k : k + n] * _MIX[k] for k in range(1, size)), h[:n] * _MIX[0])
+        runs ^= runs >> np.uint64(31)
+        return np.unique(runs * np.uint64(0x94D049BB133111EB))
+
+
+def _counter(hashes: np.ndarray) -> np.ndarray:
+    return (hashes >> np.uint64(40)).astype(np.int64) & (COUNTERS - 1)
+
+
+def frequencies(rows: DataFrame) -> np.ndarray:
+    """How many (text, shingle) pairs fall on each counter, over all texts."""
 
-
-def shingles(text: str, size: int = SHINGLE) -> np.ndarray:
-    """Distinct hashes of a text's shingles."""
-    from xxhash import xxh64_intdigest as digest
-
-    words = text.lower().encode("utf-8", "surrogatepass").split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    runs = zip(*(words[k:] for k in range(size))) if len(words) >= size else iter([words])
-    return np.unique(np.fromiter((digest(b" ".join(run), SEED) for run in runs), np.uint64))
-
-
-def band_keys(hashes: np.ndarray, factors: np.ndarray) -> list[int]:
-    from xxhash import xxh64_intdigest as digest
-
-    least = np.full(len(factors), np.iinfo(np.uint64).max, np.uint64)
-    for at in range(0, len(hashes), BLOCK):
-        least = np.minimum(least, (factors[:, None] * hashes[None, at : at + BLOCK]).min(axis=1))
-    return [digest(own.tobytes(), k) for k, own in enumerate(least.reshape(BANDS, BAND_ROWS))]
-
-
-def keyed(rows: DataFrame) -> DataFrame:
-    """(row, doc_id, key): the band keys of every row with words."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingles, total = Shingler(), np.zeros(COUNTERS, np.int64)
+        for batch in batches:
+            waiting, size = [], 0
+            for t in batch.column(0):
+                waiting.append(_counter(shingles(t.as_py())))
+                size += len(waiting[-1])
+                if size > COUNTERS:
+                    total += np.bincount(np.concatenate(waiting), minlength=COUNTERS)
+                    waiting, size = [], 0
+            if waiting:
+                total += np.bincount(np.concatenate(waiting), minlength=COUNTERS)
+        at = np.nonzero(total)[0]
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["counter", "n"])
+
+    table = rows.select("text").mapInArrow(run, "counter int, n long").groupBy("counter").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(COUNTERS, np.int64)
+    out[table.column(0).to_numpy()] = table.column(1).to_numpy()
+    return out
+
+
+def prefix_length(n: int, least_share: float) -> int:
+    """Shingles of a set of n that are keys: a partner shares at least ceil(least_share * n) of them."""
+    return n - int(np.ceil(least_share * n - 1e-9)) + 1
+
+
+def keyed(rows: DataFrame, common: np.ndarray, least_share: float = LEAST_SHARE) -> DataFrame:
+    """(row, n, at, key): the rarest shingles of every row with words, as many as the share needs; at is their place among the n."""
+    rank = np.empty(COUNTERS, np.uint32)
+    rank[np.argsort(common, kind="stable")] = np.arange(COUNTERS, dtype=np.uint32)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        factors = np.random.default_rng(SEED).integers(0, 1 << 63, BANDS * BAND_ROWS, np.uint64) * np.uint64(2) + np.uint64(1)
+        shingles = Shingler()
         for batch in batches:
-            found = [band_keys(h, factors) if len(h := shingles(t or "")) else [] for t in batch.column(2).to_pylist()]
-            at = np.repeat(np.arange(len(found)), [len(k) for k in found])
-            keys = np.array([k for own in found for k in own], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(at)), batch.column(1).take(pa.array(at)), pa.array(keys)], names=["row", "doc_id", "key"])
+            found, sizes = [], []
+            for t in batch.column(1):
+                h = shingles(t.as_py())
+                sizes.append(len(h))
+                found.append(h[np.lexsort((h, rank[_counter(h)]))[: prefix_length(len(h), least_share)]] if len(h) else h)
+            many = np.array([len(k) for k in found], np.int64)
+            at, first = np.repeat(np.arange(len(found)), many), np.cumsum(many) - many
+            keys = np.concatenate(found).view(np.int64) if found else np.zeros(0, np.int64)
+            place = (np.arange(len(keys)) - np.repeat(first, many)).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(at)), pa.array(np.array(sizes, np.int32)[at]), pa.array(place), pa.array(keys)], names=["row", "n", "at", "key"])
+
+    return rows.select("row", "text").mapInArrow(run, "row long, n int, at int, key long")
+
 
-    return rows.select("row", "doc_id", "text").mapInArrow(run, "row long, doc_id long, key long")
+def met(a: DataFrame, b: DataFrame, condition: str, least_share: float, first: bool) -> DataFrame:
+    """Distinct (a, b) rows that share a key, of sizes that fit; with first, only where it can be their first common key."""
+    able = f"least(a.n, b.n) >= {least_share!r} * greatest(a.n, b.n) - 1e-6"
+    if first:  # all that follows the key in both must be enough
+        able += f" and least(a.n - a.at, b.n - b.at) >= {least_share / (1 + least_share)!r} * (a.n + b.n) - 1e-6"
+    return a.alias("a").join(b.alias("b"), F.expr(f"a.key = b.key and {condition} and {able}")).select(F.col("a.row").alias("a"), F.col("b.row").alias("b")).distinct()
 
 
 def verified(rows: DataFrame, pairs: DataFrame, least_share: float) -> DataFrame:
     """The pairs (a, b) of row numbers whose texts share enough shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingles = Shingler()
         for batch in batches:
-            own = [shingles(t or "").view(np.int64) for t in batch.column(1).to_pylist()]
+            own = [shingles(t).view(np.int64) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.list_(pa.int64()))], names=["row", "own"])
 
     pairs = written(pairs, "near-pairs")
+    if pairs.isEmpty():
+        return pairs
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("row")).distinct()
     sets = written(rows.join(wanted, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, own array<long>"), "near-sets")
     sizes = sets.select("row", F.size("own").alias("n"))
@@ -93,10 +167,22 @@ def superseded(rows: DataFrame, links: DataFrame) -> DataFrame:
 
 def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
     """(gone): the rows of (row, doc_id, text) that a kept row stands for; row numbers are distinct."""
-    keys = written(keyed(rows), "near-keys")
-    least = keys.groupBy("key").agg(F.expr(f"min({ORDER})").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    star = keys.join(least, "key").select(F.col("least.row").alias("a"), F.col("row").alias("b")).where("a <> b").distinct()
-    gone = superseded(rows, verified(rows, star, least_share))
-    left = keys.join(gone, F.col("row") == F.col("gone"), "left_anti").select("row", "key")
-    every = left.select("key", F.col("row").alias("a")).join(left.select("key", F.col("row").alias("b")), "key").where("a < b").select("a", "b").distinct()
-    return gone.union(superseded(rows, verified(rows, every, least_share)))
+    keys = keyed(rows, frequencies(rows), least_share)
+    # most keys are one text's alone; what is written and compared are the others
+    shared = written(keys.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1").select("key"), "near-shared")
+    left = written(keys.join(shared, "key", "left_semi"), "near-keys")
+    left = written(left.join(left.groupBy("row").agg(F.count(F.lit(1)).alias("links")), "row"), "near-linked")
+    linear, gone = left.count(), []
+    for _ in range(ROUNDS):
+        # the row of most shared keys is the likeliest to be what the others were copied from
+        pivots = left.groupBy("key").agg(F.max(F.struct("links", F.expr("-row AS other"), "n")).alias("p"), F.count(F.lit(1)).alias("many")).where("many > 1")
+        pivots = written(pivots.select("key", F.expr("-p.other AS row"), "p.n", F.lit(0).alias("at")), "near-pivots")
+        star = met(pivots, left, "a.row <> b.row", least_share, first=False)
+        gone.append(superseded(rows, verified(rows, star, least_share)))
+        # a pivot has met its whole key, so it leaves the key; rows that went leave all keys
+        left = left.join(gone[-1], F.col("row") == F.col("gone"), "left_anti").join(pivots.select("key", F.col("row").alias("pivot")), "key", "left").where("pivot is null or row <> pivot")
+        left = written(left.drop("pivot"), "near-left")
+        if (left.groupBy("key").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0] or 0) <= linear:
+            break
+    gone.append(superseded(rows, verified(rows, met(left, left, "a.row < b.row", least_share, first=True), least_share)))
+    return reduce(DataFrame.union, gone)

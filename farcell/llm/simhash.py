@@ -106,31 +106,34 @@ class Golay:
         return rows, all_of[new]
 
 
-def fuzzy_keys(bits: np.ndarray, golay: Golay) -> Iterator[tuple[np.ndarray, np.ndarray, bool]]:
-    """(row, key, probes) arrays. A key begins with its table's number in bits 48 and up."""
+def fuzzy_keys(bits: np.ndarray, golay: Golay, probes: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(row, key) arrays of the probing or of the stored side. A key begins with its table's number in bits 48 and up."""
     words, at, unsigned = [], 0, bits.view(np.uint64)
     for width in SEGMENTS:
         words.append((unsigned >> np.uint64(at) & np.uint64((1 << width) - 1)).astype(np.int64))
         at += width
-    own, near, rows = [golay.index(w) for w in words], [golay.near(w) for w in words], np.arange(len(bits))
+    rows, own = np.arange(len(bits)), [golay.index(w) for w in words]
+    near = [golay.near(w) if probes or k == 1 else None for k, w in enumerate(words)]
     table = 0
     for i in range(3):
         for j in range(3):
             if i != j:
                 head = (table << 48) + (words[i] << 12)
-                yield rows, head + own[j], False
-                yield near[j][0], head[near[j][0]] + near[j][1], True
+                yield (near[j][0], head[near[j][0]] + near[j][1]) if probes else (rows, head + own[j])
                 table += 1
     head = np.int64(table << 48)
-    (ra, ia), (rb, ib), (rc, ic) = near
-    yield rb, head + (own[0][rb] << 24) + (ib << 12) + own[2][rb], False
+    if not probes:
+        rb, ib = near[1]
+        yield rb, head + (own[0][rb] << 24) + (ib << 12) + own[2][rb]
+        return
+    (ra, ia), (rc, ic) = near[0], near[2]
     # every index of segment 0 with every index of segment 2 of the same row
     n_c = np.bincount(rc, minlength=len(bits))
     first_c = np.concatenate([[0], np.cumsum(n_c)])[:-1]
     pair = np.repeat(np.arange(len(ra)), n_c[ra])
     step = np.arange(len(pair)) - np.repeat(np.cumsum(n_c[ra]) - n_c[ra], n_c[ra])
     r = ra[pair]
-    yield r, head + (ia[pair] << 24) + (own[1][r] << 12) + ic[first_c[r] + step], True
+    yield r, head + (ia[pair] << 24) + (own[1][r] << 12) + ic[first_c[r] + step]
 
 
 def near_pairs(classes: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
@@ -138,17 +141,20 @@ def near_pairs(classes: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     if max_bits > 3:
         raise ValueError("the keys are exact for three differing bits or fewer")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        golay = Golay()
-        for batch in batches:
-            every = batch.column(0).to_numpy()
-            for at in range(0, len(every), 2048):
-                bits = every[at : at + 2048]
-                for rows, keys, probes in fuzzy_keys(bits, golay):
-                    yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(bits[rows]), pa.array(np.full(len(keys), probes))], names=["key", "bits", "probes"])
-
-    keys = written(classes.select("bits").mapInArrow(run, "key long, bits long, probes boolean"), "fuzzy-keys")
-    p, s = keys.where("probes").alias("p"), keys.where("not probes").alias("s")
+    def side(probes: bool) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            golay = Golay()
+            for batch in batches:
+                every = batch.column(0).to_numpy()
+                for at in range(0, len(every), 2048):
+                    bits = every[at : at + 2048]
+                    for rows, keys in fuzzy_keys(bits, golay, probes):
+                        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(bits[rows])], names=["key", "bits"])
+
+        return classes.select("bits").mapInArrow(run, "key long, bits long")
+
+    # each side is made where it is shuffled: keys are many times the fingerprints and are not written besides
+    p, s = side(True).alias("p"), side(False).alias("s")
     met = p.join(s, F.expr(f"p.key = s.key and p.bits < s.bits and bit_count(p.bits ^ s.bits) <= {max_bits}"))
     return met.select(F.col("p.bits").alias("a"), F.col("s.bits").alias("b")).distinct()
 

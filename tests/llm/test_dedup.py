@@ -119,3 +119,28 @@ def test_near_copies_beyond_the_bit_limit(spark):
     assert kept.columns == docs(spark, []).columns
     assert sorted(r.doc_id for r in kept.collect()) == [0, 3, 4, 6]
     assert corpus_pipeline.near_dedup_stage(spark, docs(spark, []), "").count() == 0
+
+
+def test_near_copies_against_all_pairs(spark):
+    """A cluster of edited copies of one text, texts that share a long passage, and short ones: by all pairs of shingle sets."""
+    from test_pipeline import plain_share, plain_shingles
+
+    from farcell.llm.near_copies import near_copies
+
+    rng = random.Random(9)
+    word = lambda: f"w{rng.randrange(3000)}"
+    base, passage = [word() for _ in range(150)], [word() for _ in range(60)]
+    texts = [" ".join(base)]
+    for _ in range(40):
+        own = list(base)
+        for _ in range(rng.randrange(1, 5)):
+            own[rng.randrange(150)] = word()
+        texts.append(" ".join(own))
+    texts += [" ".join(passage + [word() for _ in range(rng.randrange(2, 40))]) for _ in range(40)] + ["one two three", "One  two THREE", "one two", "", None, "x"]
+    rows = spark.createDataFrame([(k, k, t) for k, t in enumerate(texts)], "row long, doc_id long, text string")
+    gone = {r.gone for r in near_copies(rows).collect()}
+    sets = [plain_shingles(t or "") for t in texts]
+    near = [(a, b) for a in range(len(texts)) for b in range(a) if plain_share(sets[a], sets[b]) >= 0.8]
+    group = groups_of(range(len(texts)), near)
+    assert len(gone) > 30 and not any(a not in gone and b not in gone for a, b in near)
+    assert all(group[k] != k for k in gone) and all(group[k] not in gone for k in gone)

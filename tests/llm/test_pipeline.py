@@ -1,5 +1,6 @@
 """Packing, token files, and the pipeline's stages against brute force on small tables."""
 
+import re
 import zlib
 from array import array
 from collections import defaultdict
@@ -113,6 +114,15 @@ def test_one_of_each_group(spark):
     assert simhash.one_of_each_group(docs(spark, ["x y z", "x y z", "p q r"], [1, 1, 1])).count() == 2
 
 
+def plain_shingles(text):
+    words = re.split("[ \\t\\n\\x0b\\x0c\\r]+", text.lower().strip(" \t\n\x0b\x0c\r"))
+    return {" ".join(words[k : k + 5]) for k in range(max(1, len(words) - 4))} if words != [""] else set()
+
+
+def plain_share(a, b):
+    return len(a & b) / len(a | b) if a and b else 0.0
+
+
 def test_pipeline_stages_against_brute_force(spark, sf, plain):
     table = load(spark, sf, "documents")
     columns = table.columns
@@ -124,7 +134,14 @@ def test_pipeline_stages_against_brute_force(spark, sf, plain):
     prints = {i: plain_fingerprint(rows[i].text) for i in first}
     root = groups_of(sorted(first), [(a, b) for a in first for b in first if a < b and (prints[a] ^ prints[b]).bit_count() <= 3])
     second = {r.doc_id for r in kept.collect()}
-    assert kept.columns == columns and second == {i for i in first if root[i] == i}
+    assert kept.columns == columns
+    # one of each SimHash group, and of these none that is near to another kept one in five-word shingles; who goes has a near one
+    single = {i for i in first if root[i] == i}
+    sets = {i: plain_shingles(rows[i].text) for i in single}
+    near = {(a, b) for a in single for b in single if a < b and plain_share(sets[a], sets[b]) >= 0.8}
+    assert second <= single and not any(a in second and b in second for a, b in near)
+    group = groups_of(sorted(single), near)
+    assert all(group[i] != i and group[i] in second for i in single - second)
     kept = written(corpus_pipeline.STAGES[2][1](spark, kept, sf), "t2")
     third = {r.doc_id: r for r in kept.collect()}
     items = [" ".join(r.text.split()) for r in load(spark, sf, "benchmark").collect()]
