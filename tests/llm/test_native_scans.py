@@ -1,3 +1,4 @@
+import random
 import re
 
 import duckdb
@@ -64,3 +65,91 @@ def test_slots_names_and_units(spark):
     kept = decontam.without_contaminated(docs(spark, rows), bench)
     assert kept.columns == docs(spark, []).columns and sorted(r.doc_id for r in kept.collect()) == [2, 3, 4, 5]
     assert decontam.contaminated(docs(spark, rows), bench.limit(0)).collect() == []
+
+
+UNIT = "(?:" + "|".join(decontam.UNITS) + ")"
+
+
+def plain_tokens(text):
+    """(canonical, raw) tokens of ASCII texts, in plain loops."""
+    own = [(m[0], m.start(), m.end()) for m in re.finditer(r"[0-9]+(?:[.,][0-9]+)*|[A-Za-z]+", text)]
+    out = []
+    for k, (word, a, b) in enumerate(own):
+        if word[0].isdigit():
+            out.append("#")
+        elif k and own[k - 1][0][-1].isdigit() and text[own[k - 1][2] : a] in ("", " ") and re.fullmatch(UNIT, word):
+            out.append("%")
+        elif re.fullmatch("[A-Z][a-z]+", word) and re.search("[a-z0-9,;] $", text[:a]):
+            out.append("@")
+        else:
+            out.append(word.lower())
+    return out, [w for w, _, _ in own]
+
+
+def plain_holds(text, item):
+    """Whether some alignment of the item along the text, found by longest common subsequence near each diagonal, agrees in 0.8 of the tokens with one-to-one slots."""
+    (t, raw_t), (q, raw_q) = plain_tokens(text), plain_tokens(item)
+    if not q:
+        return False
+    for start in range(-2, len(t)):
+        lo, hi = max(0, start - 3), min(len(t), start + len(q) + 6)
+        n, m = len(q), hi - lo
+        best = [[0] * (m + 1) for _ in range(n + 1)]
+        for i in range(n - 1, -1, -1):
+            for j in range(m - 1, -1, -1):
+                best[i][j] = best[i + 1][j + 1] + 1 if q[i] == t[lo + j] else max(best[i + 1][j], best[i][j + 1])
+        if best[0][0] < 0.8 * n:
+            continue
+        i = j = 0
+        pairs = set()
+        while i < n and j < m:
+            if q[i] == t[lo + j]:
+                pairs |= {(raw_q[i], raw_t[lo + j])} if q[i] in "#%@" else set()
+                i, j = i + 1, j + 1
+            elif best[i + 1][j] >= best[i][j + 1]:
+                i += 1
+            else:
+                j += 1
+        if len(pairs) == len({a for a, _ in pairs}) == len({b for _, b in pairs}) and (sum(c not in "#%@" for c in q) >= 5 or all(a == b for a, b in pairs)):
+            return True
+    return False
+
+
+def test_recall_on_edited_and_reparameterised_copies(spark):
+    """Against an independent alignment: copies with other values, words changed, put in and left out, in long and short items."""
+    rng = random.Random(4)
+    vocabulary = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(3, 9))) for _ in range(400)]
+    word = lambda: rng.choice(vocabulary)
+    items = []
+    for k in range(30):
+        own = [word() for _ in range(rng.randrange(12, 45))]
+        for _ in range(k % 5):
+            own[rng.randrange(1, len(own))] = rng.choice([f"{rng.randrange(2, 99)} kg", str(rng.randrange(2, 9999)), "Mary", "Peter"])
+        items.append(" ".join(own))
+    texts = []
+    for k, item in enumerate(items * 6):
+        own = re.sub("[0-9]+", lambda m, k=k: str(int(m[0]) * 3 + k % 7 + 1), item).replace("Mary", "Paula").split(" ") if k % 2 else item.split(" ")
+        for _ in range((k // 30) % 3):
+            at, how = rng.randrange(2, len(own) - 2), rng.randrange(3)
+            own[at : at + 1] = [[word()], [own[at], word(), word()], []][how]
+        texts.append(" ".join([word() for _ in range(rng.randrange(0, 60))] + own + [word() for _ in range(rng.randrange(0, 60))]))
+    texts += [" ".join(word() for _ in range(120)) for _ in range(40)]
+    items += ["What is 2+2?", "Name the capital"]
+    texts += ["We asked what is 2+2? Nobody knew.", "We asked what is 3+3? Nobody knew.", "please name the capital of it", items[3].replace(items[3].split(" ")[5], "zzz") + " and " + items[3]]
+    bench = spark.createDataFrame([(k, t) for k, t in enumerate(items)], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontam.contaminated(docs(spark, texts), bench).collect()}
+    near = {(d, k % 30) for d, k in enumerate(range(180))} | {(220, 30), (222, 31), (223, 3)}
+    want = {(d, i) for d, i in near if plain_holds(texts[d], items[i])}
+    assert len(want) > 150 and len(got & want) / len(want) >= 0.95
+    assert all(plain_holds(texts[d], items[i]) for d, i in got) and not any(180 <= d < 220 or d == 221 for d, _ in got)
+    assert {(220, 30), (222, 31), (223, 3)} <= got
+
+
+def test_every_occurrence_and_edited_slots_count(spark):
+    item = "A farmer sold 12 kg of apples and 15 kg of pears while 12 boxes stayed behind in the old wooden shed today"
+    clash = item.replace("12 kg", "31 kg").replace("12 boxes", "99 boxes")
+    texts = [clash + ". Then: " + item, item.replace("apples and", "apples, as we all know, and"), clash, item.replace("12", "7").replace("15", "8").replace("old ", "")]
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    got = decontam.contaminated(docs(spark, texts), bench)
+    assert sorted(r.doc_id for r in got.collect()) == [0, 1, 3]
+    assert held(got.collect()) == sorted(in_duckdb(decontam.sql(), documents=docs(spark, texts), benchmark=bench), key=str)
