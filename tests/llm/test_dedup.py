@@ -79,6 +79,7 @@ def test_components_of_a_chain_and_a_star(spark):
 
 def plain_vectors(rows):
     good = [(n, i, np.array(v, float), l) for n, (i, v, l) in enumerate(rows) if l is not None and v is not None and len(v) and all(x is not None and np.isfinite(x) for x in v) and any(v)]
+    good = [(n, i, v / np.abs(v).max(), l) for n, i, v, l in good]
     linked = [(p, q) for p, _, v, l in good for q, _, w, m in good if p < q and l == m and len(v) == len(w) and v @ w / np.linalg.norm(v) / np.linalg.norm(w) >= 0.98]
     root = groups_of(range(len(rows)), linked)
     least = {}
@@ -97,13 +98,24 @@ def test_vectors_equal_brute_force(spark, sf):
 def test_odd_vectors(spark):
     v = [1.0, 2.0, 3.0, -1.0, 0.5, 0.0, 2.0, 1.0, 4.0]
     near = [x * 2 + 0.01 for x in v]
-    rows = [(1, v, 1), (2, v, 1), (2, v, 1), (3, near, 1), (4, v, 2), (5, v, None), (6, None, 1), (7, [0.0] * 9, 1), (8, [1.0, None], 1), (9, [float("nan")] * 9, 1), (10, [float("inf")] * 9, 1), (11, [], 1), (12, v[:4], 1), (13, [-x for x in v], 1), (14, [1e300 * x for x in v[:3]], 3)]
-    rows = [r for r in rows if r[0] != 14]
+    rows = [(1, v, 1), (2, v, 1), (2, v, 1), (3, near, 1), (4, v, 2), (5, v, None), (6, None, 1), (7, [0.0] * 9, 1), (8, [1.0, None], 1), (9, [float("nan")] * 9, 1), (10, [float("inf")] * 9, 1), (11, [], 1), (12, v[:4], 1), (13, [-x for x in v], 1), (14, [1e300 * x for x in v[:3]], 3), (15, [1e300 * x * 1.01 for x in v[:3]], 3), (16, [-1e300, 1e300, 1e300], 3),
+            (17, [1e-200 * x for x in v], 4), (18, [1e-200 * x for x in near], 4), (19, [1e-200 * x for x in v[::-1]], 4), (20, [1e-310 * x for x in v], 4), (21, [5e-324, 0.0], 5), (22, [1e308, 0.0], 5)]
     table = spark.createDataFrame([(*r, "x", 1) for r in rows], "vec_id long, embedding array<double>, label int, rep string, copies long")
     assert sorted(map(tuple, vector_dedup.near_vectors(table).collect())) == plain_vectors(rows)
     assert vector_dedup.near_vectors(table.limit(0)).collect() == []
 
 
+def test_grids_of_any_size_give_the_same_links(spark, monkeypatch):
+    rng = np.random.default_rng(2)
+    base = rng.standard_normal((30, 20))
+    rows = [(k, (base[k % 30] + rng.standard_normal(20) * 0.13 * (k % 4)).tolist(), 1) for k in range(150)]
+    table, want = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), plain_vectors(rows)
+    assert sum(r[1] for r in want) > 50
+    for dims in (3, 8):
+        monkeypatch.setattr(vector_dedup, "GRID", ((10**9, dims),))
+        assert sorted(map(tuple, vector_dedup.near_vectors(table).collect())) == want
+
+
 def test_near_copies_beyond_the_bit_limit(spark):
     """An edited copy over three bits away goes; a text that shares less than 0.8 of the shingles stays."""
     import random
