@@ -29,10 +29,12 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 LEAST_VALUE, LEAST_ACCESS = 6, 20
 BASE_KINDS = ["assign", "access", "hex"]
 KINDS = [*BASE_KINDS, "markov"]
-#: Tokens that the models score: this long or longer, with a digit and a letter (ordinary long words have no digit).
+#: Tokens that the models score: this long or longer, and of mixed make (see mixed), as ordinary long words are not.
 LEAST_TOKEN = 16
 TOKEN = re.compile(r"[A-Za-z0-9+/_=-]{%d,}" % LEAST_TOKEN)
-DIGIT, LETTER = re.compile("[0-9]"), re.compile("[A-Za-z]")
+DIGIT, LETTER, VOWEL = re.compile("[0-9]"), re.compile("[A-Za-z]"), re.compile("[AEIOUYaeiouy]")
+#: Share of vowels under which a token of letters alone in one case is scored, and changes of case within it above which one in both is.
+FEW_VOWELS, CASE_CHANGES = 0.2, 0.3
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 # Parts of ordinary identifiers.
 PARTS = ("get set add user name file path data list index count value table column row time date size test build main config server client request response error handler parse read write open close start stop begin end next first last item page image video audio type class model view query result cache buffer stream socket thread process memory disk network update delete create insert select order group filter sort merge join split format string number version release status message event button window field record account address phone country language total price amount customer product report monthly figure section chapter the and for with from this that have which other about into time over such only some more than then when where while because through between under after before world people house water state great right place small large found still system program question number public school").split()
@@ -45,11 +47,22 @@ def base_spans(text: str) -> list[Span]:
     return found + [("hex", *m.span()) for m in HEX.finditer(text)]
 
 
+def mixed(token: str) -> bool:
+    """Whether a token may be random: letters with digits, letters of changing case, or letters with few vowels."""
+    if not LETTER.search(token):
+        return False
+    if DIGIT.search(token):
+        return True
+    letters = [c for c in token if c.isalpha()]
+    changes = sum(a.islower() != b.islower() for a, b in zip(letters, letters[1:]))
+    return changes > CASE_CHANGES * len(letters) or len(VOWEL.findall(token)) < FEW_VOWELS * len(letters)
+
+
 def labelled(n: int = 6000, seed: int = 11) -> list[tuple[str, int]]:
     """Random strings (1) and ordinary identifiers (0), n of each."""
     rng, rows = np.random.default_rng(seed), []
     letters = ALPHABET[:62]
-    alphabets = [letters, letters + "+/", letters + "_-", letters[:26] + letters[52:], letters[26:], "0123456789abcdef"]
+    alphabets = [letters, letters + "+/", letters + "_-", letters[:26] + letters[52:], letters[26:], "0123456789abcdef", letters[:52], letters[:26], letters[26:52]]
     for k in range(n):
         own = alphabets[k % len(alphabets)]
         rows.append(("".join(rng.choice(list(own), rng.integers(LEAST_TOKEN, 64))), 1))
@@ -99,7 +112,7 @@ def find(texts: list[str], model: LikelihoodRatio | None = None) -> list[tuple[l
     for text in texts:
         base, more = base_spans(text), []
         for m in TOKEN.finditer(text):
-            if DIGIT.search(m[0]) and LETTER.search(m[0]) and all(m.end() <= a or b <= m.start() for _, a, b in base) and model.score(m[0]) >= model.threshold:
+            if mixed(m[0]) and all(m.end() <= a or b <= m.start() for _, a, b in base) and model.score(m[0]) >= model.threshold:
                 more.append(("markov", *m.span()))
         out.append((base, more))
     return out
