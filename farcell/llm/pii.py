@@ -1,7 +1,7 @@
 """Personal data (operator 6): fixed patterns, and candidate gradient boosting beside them.
 
-Generators with high recall propose spans, overlapping ones too: numbers with separators, spelled-out mail addresses,
-account numbers. Boosted trees over format features (digits, groups, separators, check sums) and context features (words
+Generators with high recall propose spans, overlapping ones too: every run of neighbouring digit groups with 7 to 12 digits
+(so each number of a list is proposed, and an unbroken one), spelled-out mail addresses, account numbers. Boosted trees over format features (digits, groups, separators, check sums) and context features (words
 and characters around) give each a probability; a threshold of its kind, calibrated on held-out labelled candidates so
 that LEAST_PRECISION is kept, selects redactions. Labelled candidates are made by rule from a fixed seed: personal
 forms in personal contexts, and dates, amounts, versions, ids, hashes, clock times and measures in theirs.
@@ -37,14 +37,16 @@ BASE_KINDS = ["email", "ip", "card", "phone"]
 ADDED_KINDS = ["local_phone", "national_id", "account", "spelled_email"]
 KINDS = BASE_KINDS + ADDED_KINDS
 # Generators of candidates.
-NUMBERS = re.compile(r"(?<![0-9A-Za-z])[(]?[0-9]{1,5}[)]?(?:[\x20./-]{1,2}[(]?[0-9]{1,5}[)]?){1,6}(?![0-9A-Za-z])")
+GROUP = re.compile(r"[(][0-9]++[)]|[0-9]++")
+GAP = re.compile(r"[\x20./-]{1,2}")
+#: Groups of digits that one proposal spans at most, and its digits.
+MOST_GROUPS, LEAST_DIGITS, MOST_DIGITS = 7, 7, 12
 ACCOUNT = re.compile(r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![0-9A-Za-z])")
 SPELLED = re.compile(r"[A-Za-z0-9._-]{2,40}\x20?[\[(]\x20?at\x20?[\])]\x20?[A-Za-z0-9-]{2,40}(?:\x20?(?:[\[(]\x20?dot\x20?[\])]|\.)\x20?[A-Za-z]{2,12}){1,3}")
 LEAST_PRECISION = 0.995
 # Context words by group.
 CONTEXT = (("phone", "call", "tel", "fax", "mobile", "cell", "contact", "dial", "ring", "telefon", "téléphone", "teléfono"), ("ssn", "social", "security", "national", "id", "identity", "insurance", "passport", "tax"), ("iban", "account", "bank", "transfer", "konto", "compte", "cuenta"), ("mail", "email", "write", "reach", "address"), ("version", "page", "figure", "section", "isbn", "order", "invoice", "date", "on", "at", "release", "chapter", "table", "part", "build", "since", "until", "from", "price", "score"))
 AROUND = 40
-FEATURES = 28
 
 
 def luhn(digits: str) -> bool:
@@ -88,21 +90,46 @@ def base_spans(text: str) -> list[Span]:
     return found
 
 
+def number_runs(text: str) -> list[tuple[int, int, int]]:
+    """(begin, end, digits) of every run of neighbouring digit groups with 7 to 12 digits, overlapping ones too.
+
+    Groups are neighbours with one or two separators between; from each group on there are MOST_GROUPS runs at most.
+    """
+    groups = [m.span() for m in GROUP.finditer(text)]
+    counts = [sum("0" <= c <= "9" for c in text[a:b]) if b - a <= MOST_DIGITS + 2 else MOST_DIGITS + 1 for a, b in groups]
+    joined = [GAP.fullmatch(text, b, c) is not None for (_, b), (c, _) in zip(groups, groups[1:])] + [False]
+    ordinary = lambda c: not (c.isascii() and c.isalnum())
+    out = []
+    for i, (a, _) in enumerate(groups):
+        if a and not ordinary(text[a - 1]):
+            continue
+        digits = 0
+        for j in range(i, min(i + MOST_GROUPS, len(groups))):
+            digits += counts[j]
+            end = groups[j][1]
+            if digits > MOST_DIGITS:
+                break
+            if digits >= LEAST_DIGITS and (end == len(text) or ordinary(text[end])):
+                out.append((a, end, digits))
+            if not joined[j]:
+                break
+    return out
+
+
 def candidates(text: str) -> list[Span]:
-    """Proposals of all generators; one number may be proposed as more than one kind."""
+    """Proposals of all generators, overlapping ones too; one number may be proposed as more than one kind."""
     found: list[Span] = []
-    for m in NUMBERS.finditer(text):
-        n = len(_only_digits(m[0]))
-        if 7 <= n <= 12:
-            found.append(("local_phone", *m.span()))
-        if 8 <= n <= 12:
-            found.append(("national_id", *m.span()))
+    for a, b, n in number_runs(text):
+        found.append(("local_phone", a, b))
+        if n >= 8:
+            found.append(("national_id", a, b))
     found += [("account", *m.span()) for m in ACCOUNT.finditer(text)]
     if "at" in text and ("[" in text or "(" in text):
         found += [("spelled_email", *m.span()) for m in SPELLED.finditer(text)]
     return found
 
 
+_LEFT, _RIGHT, _GAPS = re.compile(r"([0-9]+)[)]?([\x20./-]{1,2})$"), re.compile(r"[\x20./-]{1,2}[(]?([0-9]+)"), re.compile(r"(?<=[0-9)])[\x20./-]{1,2}(?=[0-9(])")
 _GROUP, _LETTERS = re.compile(r"[0-9]+"), re.compile(r"[^\W\d_]+")
 
 
@@ -113,7 +140,11 @@ def features(text: str, span: Span) -> list[float]:
     left, right = set(_LETTERS.findall(before.lower())), set(_LETTERS.findall(after.lower()))
     digits = _only_digits(own)
     shape = groups + [0] * 4
+    # whether more of the same run stands before or behind, and what parts the span's own groups
+    ahead, behind = _LEFT.search(before), _RIGHT.match(after)
+    gaps = {g for g in _GAPS.findall(own)}
     return [
+        float(len(ahead[1]) if ahead else 0), float(len(behind[1]) if behind else 0), float(ahead is not None and ahead[2] in gaps), float(behind is not None and behind[0][: -len(behind[1])].strip("()") in gaps), len(gaps), float(" " in gaps),
         KINDS.index(kind), len(own), len(digits), len(groups), max(groups), min(groups), *shape[:4], own.count("-"), own.count("."), own.count("/"), own.count(" "), own.count("("),
         float(own[:1] == "("), sum(c.isalpha() for c in own), float(digits[:1] == "0"), float(len(digits) > 1 and luhn(digits)),
         float(before[-1:] in "$€£#") if before else 0.0, float(after[:1] in "%€$") if after else 0.0, float(digits[:2] in ("19", "20")), float(before[-1:] in "=:_/"),
@@ -136,7 +167,7 @@ def labelled(n: int = 4000, seed: int = 5) -> list[tuple[str, Span, int]]:
         return " ".join(pick(filler) for _ in range(k))
 
     def personal() -> tuple[str, str, str]:
-        form = rng.integers(8)
+        form = rng.integers(10)
         cue = lambda g: pick(CONTEXT[g])
         if form == 0:
             return "local_phone", f"({digits(3)}) {digits(3)}-{digits(4)}", cue(0) if rng.random() < 0.7 else ""
@@ -150,10 +181,14 @@ def labelled(n: int = 4000, seed: int = 5) -> list[tuple[str, Span, int]]:
             return "national_id", f"{digits(3)}-{digits(2)}-{digits(4)}", cue(1)
         if form in (5, 6):
             return "account", pick(["DE", "FR", "ES", "GB", "IT", "NL"]) + digits(2) + "".join(pick(["", " "])[:1] + digits(4) for _ in range(int(rng.integers(3, 6)))), cue(2) if rng.random() < 0.8 else ""
+        if form == 8:
+            return "local_phone", digits(10), cue(0)
+        if form == 9:
+            return "national_id", digits(9), cue(1)
         return "spelled_email", f"{pick(filler)}.{pick(filler)} [at] {pick(filler)}{pick(filler)} [dot] com", cue(3) if rng.random() < 0.7 else ""
 
     def other() -> tuple[str, str, str]:
-        form = rng.integers(9)
+        form = rng.integers(12)
         cue, kind = pick(CONTEXT[4]), pick(["local_phone", "national_id"])
         if form == 0:
             return kind, f"{rng.integers(1900, 2100)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}", cue
@@ -171,15 +206,28 @@ def labelled(n: int = 4000, seed: int = 5) -> list[tuple[str, Span, int]]:
             return "account", "".join(pick(list("ABCDEFGHJKLMNP")) for _ in range(2)) + digits(2) + "".join(pick(["AB", "X", "Q7", "K"]) + digits(2) for _ in range(6))[:16], pick(["build", "order", "part"])
         if form == 7:
             return "spelled_email", f"{pick(filler)} (at) {pick(filler)}.{pick(['later', 'the', 'she', 'they'])}", pick(filler)
+        if form == 9:
+            return kind, digits(int(rng.integers(7, 13))), pick([cue, "", pick(filler)])
+        if form == 10:
+            return kind, f"{digits(4)} {digits(3)} {digits(4)} {rng.integers(1900, 2100)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}"[9:], pick([cue, "", pick(filler)])
+        if form == 11:
+            return kind, " ".join(digits(int(rng.integers(1, 7))) for _ in range(int(rng.integers(4, 12)))), pick([cue, "", pick(filler)])
         return kind, f"{digits(2)}-{digits(3)}-{digits(3)}", pick(["part", "order", "build", "section"])
 
     for k in range(n):
         kind, own, cue = personal() if k % 2 else other()
         head = f"{words(int(rng.integers(1, 12)))} {cue}{pick([' ', ': ', ' is ', ' no. '])}" if cue else words(int(rng.integers(1, 12))) + " "
-        text, at = head + own + " " + words(int(rng.integers(1, 12))), (len(head), len(head) + len(own))
-        rows.append((text, (kind, *at), k % 2))
-        if k % 2 and kind in (swap := {"local_phone": "national_id", "national_id": "local_phone"}):
-            rows.append((text, (swap[kind], *at), 0))  # the same number proposed as the other kind
+        body, spans = own, [(len(head), len(head) + len(own))]
+        if k % 2 and kind in ("local_phone", "national_id") and rng.random() < 0.4:  # in a list of its like, or before a date
+            form = re.sub("[0-9]", lambda m: str(rng.integers(10)), own)
+            more = form if rng.random() < 0.6 else f"{rng.integers(1900, 2100)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}"
+            body = f"{own}{pick([' ', '. ', ', ', ' / '])}{more}"
+            spans += [(len(head) + len(body) - len(more), len(head) + len(body))] * (more is form)
+        text = head + body + " " + words(int(rng.integers(1, 12)))
+        if k % 2:
+            rows += [(text, (kind, *at), 1) for at in spans]
+        # all other proposals in the text are wrong: other cuts of the same run, and the same number as another kind
+        rows += [(text, span, 0) for span in candidates(text) if not (k % 2 and span[0] == kind and span[1:] in spans)]
     return rows
 
 

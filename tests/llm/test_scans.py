@@ -65,6 +65,49 @@ def test_markov_models_on_new_samples():
     assert (scores[labels == 0] >= model.threshold).mean() < 0.002 and (scores[labels == 1] >= model.threshold).mean() > 0.98
 
 
+def test_secrets_are_found_in_texts(spark, sf):
+    """Recall through find(), with random strings of another source than the models' sample, letters alone among them."""
+    import base64
+    import random
+    import string
+
+    rng = random.Random(31)
+    kinds = [lambda: base64.b64encode(rng.randbytes(24)).decode().rstrip("="), lambda: "".join(rng.choice(string.ascii_letters) for _ in range(28)), lambda: "".join(rng.choice(string.ascii_letters + string.digits) for _ in range(22)),
+             lambda: base64.b32encode(rng.randbytes(20)).decode().rstrip("="), lambda: "".join(rng.choice("bcdfghjklmnpqrstvwxz") for _ in range(24))]
+    made = [kinds[k % 5]() for k in range(500)]
+    found = secret_scan.find([f"deploy it with {s} before noon" for s in made])
+    hit = [any(k == "markov" and (a, b) == (15, 15 + len(s)) for k, a, b in more) or bool(base) for s, (base, more) in zip(made, found)]
+    assert sum(hit) / len(hit) >= 0.95
+    ordinary = ["internationalization_of_the_user_interface", "Donaudampfschifffahrtsgesellschaft", "getUserNameFromRequestHeader", "UNITED_STATES_DEPARTMENT", "anticonstitutionnellement", "desoxyribonucleicacid", "https://www.example.com/some/ordinary/path/index"]
+    assert all(not more for _, more in secret_scan.find(ordinary))
+    texts = [r.text for r in load(spark, sf, "documents").collect()]
+    assert not any(more for _, more in secret_scan.find(texts))
+
+
+def test_every_number_of_a_list_is_proposed_and_found():
+    """Hand-written texts, not made by the generator of labelled candidates."""
+    wanted = {
+        "Please call 212-555-0187 212-555-0188 for details": ["212-555-0187", "212-555-0188"],
+        "phone 2125550187, ask for Mary": ["2125550187"],
+        "the patient (ssn 536228471) was seen today": ["536228471"],
+        "my mobile: 0171 555 0187. 2 of us will come": ["0171 555 0187"],
+        "social security 536-22-8471 and 987-65-4320 on file": ["536-22-8471", "987-65-4320"],
+        "fax (030) 555-0199 or tel (030) 555-0142": ["(030) 555-0199", "(030) 555-0142"],
+    }
+    hits = total = 0
+    for text, numbers in wanted.items():
+        proposed = {text[a:b] for _, a, b in pii.candidates(text)}
+        assert set(numbers) <= proposed
+        found = {text[a:b] for _, a, b in pii.find([text])[0][1]}
+        hits, total = hits + len(found & set(numbers)), total + len(numbers)
+        assert all(any(f in n or n in f for n in numbers) for f in found)
+    assert hits / total >= 0.8
+    clean = ["released on 2024-03-15 and again 2024-04-16", "rows 1 2 3 4 5 6 7 8 9 10 11 12 13", "order 12345678 of 2023-01-02", "scores 120 118 97 2041 66", "it costs 1.250.000 or 2.300.000 euros"]
+    assert not any(more for _, more in pii.find(clean))
+    long = "1 " * 40000 + "9" * 40000
+    assert len(pii.candidates(long)) < 40000 * 14
+
+
 def test_personal_data(spark, sf):
     check_base(spark, load(spark, sf, "documents"), pii.scan, plain_personal, pii.BASE_KINDS)
     odd = docs(spark, PERSONAL + PERSONAL[:3], [*range(len(PERSONAL)), 0, None, 2])
