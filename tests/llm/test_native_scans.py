@@ -153,3 +153,26 @@ def test_every_occurrence_and_edited_slots_count(spark):
     got = decontam.contaminated(docs(spark, texts), bench)
     assert sorted(r.doc_id for r in got.collect()) == [0, 1, 3]
     assert held(got.collect()) == sorted(in_duckdb(decontam.sql(), documents=docs(spark, texts), benchmark=bench), key=str)
+
+
+def test_whole_notices_by_words_and_order(spark):
+    """Whole, edited and shuffled notices; a notice's words in another order are no notice."""
+    rng = random.Random(6)
+    notices = [(text, label) for text, label in license_scan.NOTICES if len(text.split()) > 60]
+    texts, want = [], []
+    for text, label in notices:
+        words = text.split()
+        edited = list(words)
+        for _ in range(len(words) // 40):
+            at = rng.randrange(3, len(edited) - 3)
+            edited[at : at + 1] = rng.choice([["other"], [edited[at], "and", "so"], []])
+        runs = [words[k : k + 6] for k in range(0, len(words), 6)]
+        rng.shuffle(runs)
+        texts += ["Notice. " + text.title() + " End.", " ".join(edited), " ".join(w for run in runs for w in run), " ".join(words[: len(words) // 2])]
+        want += [label, label, None, None]
+    table = docs(spark, texts)
+    got = {r.doc_id: set(r.labels.split(",")) for r in license_scan.scan(table).collect()}
+    for k, label in enumerate(want):
+        assert label is None or label in got[k]
+    assert all(notices[k // 4][1] not in got[k] or any(notices[k // 4][1] == c for _, c in license_scan.CLAUSES) for k in got if want[k] is None and k % 4 == 2)
+    assert sorted(map(tuple, license_scan.scan(table).collect()), key=str) == sorted(in_duckdb(license_scan.sql(), documents=table), key=str)
