@@ -5,7 +5,8 @@ and one for a word repeated at once, each with its share of all occurrences time
 TRAIN_PASSES times with per-coordinate rates, an L1 part that keeps most weights at zero, and an L2 part; a score is the
 logistic function of the sparse dot product.
 
-Training: labelled rows whose crc32(doc_id) mod 3 is not 1, a sample of about TRAIN_ROWS labels taken by a hash.
+Training: labelled rows whose crc32(doc_id) mod 3 is not 1, a sample of about TRAIN_ROWS labels taken by a hash, of which
+at most about TRAIN_BYTES of distinct features reach the driver. A score of exactly 0.5 predicts 1.
 Defined results: null text is empty; a text without words has the score of the offset alone; without labels all scores
 are 0.5; null labels are left out; repeated rows each get their own equal row; null doc_id is kept (and not held out);
 an empty table gives no rows; labels, lang, source and doc_id are read for training only. Texts are read whole.
@@ -20,11 +21,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import id_and_text
+from farcell.llm.common import id_and_text, written
 from farcell.llm.language import held_out
 
 #: Labelled rows that a model is fitted on, about.
 TRAIN_ROWS = 6000
+#: Bytes of their features (8 for each distinct one) that come to the driver, about.
+TRAIN_BYTES = 64 << 20
 TRAIN_PASSES = 4
 BITS = 18
 SCALE = 16.0
@@ -95,22 +98,22 @@ class FollowTheLeader:
         return self._weights(np.arange((1 << BITS) + 1))
 
 
-def vector(index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct indices and their values, with the offset last."""
-    at, n = np.unique(index, return_counts=True)
-    return np.append(at, 1 << BITS), np.append(n * (SCALE / max(1, len(index))), 1.0)
+def vector(at: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct indices and their values, with the offset last; n: how often each index occurs."""
+    return np.append(at, 1 << BITS), np.append(n * (SCALE / max(1, n.sum())), 1.0)
 
 
-def train(samples: list[tuple[np.ndarray, int]], passes: int = TRAIN_PASSES) -> np.ndarray:
-    leader, ready = FollowTheLeader(), [(*vector(index), y) for index, y in samples]
+def train(samples: list[tuple[np.ndarray, np.ndarray, int]], passes: int = TRAIN_PASSES) -> np.ndarray:
+    """Weights from (distinct indices, their counts, label) samples."""
+    leader, ready = FollowTheLeader(), [(*vector(at, n), y) for at, n, y in samples]
     for k in range(passes):
         for i in np.random.default_rng(k).permutation(len(ready)):
             leader.learn(*ready[i])
     return leader.weights()
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> np.ndarray:
-    """Weights from about `rows` labelled documents that aren't held out."""
+def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, most_bytes: int = TRAIN_BYTES) -> np.ndarray:
+    """Weights from about `rows` labelled documents that aren't held out, fewer if their features take over about `most_bytes`."""
     own = labels.select(labels["doc_id"].cast("long").alias("labelled_id"), labels["quality"].cast("int").alias("quality")).where("labelled_id is not null and quality in (0, 1)")
     own = own.where(~held_out(F.col("labelled_id"), FOLDS, HELD_OUT))
     n = own.count()
@@ -120,12 +123,19 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> np.ndarra
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         for batch in batches:
-            made = [hasher.indices(t).astype(np.uint32).tobytes() for t in batch.column(1).to_pylist()]
+            made = []
+            for t in batch.column(1):
+                at, n = np.unique(hasher.indices(t.as_py()), return_counts=True)
+                made.append(np.concatenate([at, n]).astype(np.uint32).tobytes())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary())], names=["quality", "features"])
 
-    table = met.select("quality", "text").mapInArrow(run, "quality int, features binary").toArrow()
+    # repeated ids and very long texts may make the sample larger than its rows tell: bytes are bounded too
+    sample = written(met.select("quality", "text").mapInArrow(run, "quality int, features binary").withColumn("dice", F.pmod(F.xxhash64("features", "quality"), F.lit(1_000_000))), "quality-sample")
+    size = sample.agg(F.sum(F.length("features"))).first()[0] or 0
+    table = sample.where(F.col("dice") < min(1.0, most_bytes / max(1, size)) * 1_000_000).select("quality", "features").toArrow()
     samples = sorted((y, bytes(x)) for y, x in zip(table.column(0).to_pylist(), table.column(1).to_pylist()))
-    return train([(np.frombuffer(x, np.uint32).astype(np.int64), y) for y, x in samples])
+    pairs = [(np.frombuffer(x, np.uint32).astype(np.int64).reshape(2, -1), y) for y, x in samples]
+    return train([(at, n, y) for (at, n), y in pairs])
 
 
 def scored(docs: DataFrame, weights: np.ndarray) -> DataFrame:

@@ -173,3 +173,61 @@ def test_word_hashes_follow_words():
     h = quality.Hasher()
     a, b = h.indices("x Hello, world"), h.indices("hello , world")
     assert set(b) <= set(a) and quality.REPEATED in h.indices("la la") and len(h.indices("")) == 0
+
+
+def plain_quality(samples, texts):
+    """The same learner in plain Python: dictionaries of hashed features, one weight at a time."""
+    import math
+
+    z, n = {}, {}
+
+    def weight(i):
+        l1 = 0.0 if i == 1 << quality.BITS else 0.3
+        return 0.0 if abs(z.get(i, 0.0)) <= l1 else -(z[i] - math.copysign(l1, z[i])) / ((1.0 + math.sqrt(n.get(i, 0.0))) / 0.15 + 0.1)
+
+    def features(text):
+        counts = {}
+        for i in quality.Hasher().indices(text).tolist():
+            counts[i] = counts.get(i, 0) + 1
+        total = max(1, sum(counts.values()))
+        return {**{i: c * quality.SCALE / total for i, c in counts.items()}, 1 << quality.BITS: 1.0}
+
+    def score(x):
+        return 1 / (1 + math.exp(-sum(weight(i) * v for i, v in x.items())))
+
+    ready = [(features(t), y) for t, y in samples]
+    for k in range(quality.TRAIN_PASSES):
+        for at in np.random.default_rng(k).permutation(len(ready)):
+            x, y = ready[at]
+            miss = score(x) - y
+            for i, v in x.items():
+                g, old = miss * v, n.get(i, 0.0)
+                step = (math.sqrt(old + g * g) - math.sqrt(old)) / 0.15
+                w = weight(i)
+                z[i], n[i] = z.get(i, 0.0) + g - step * w, old + g * g
+    return [score(features(t)) for t in texts]
+
+
+def test_quality_equals_a_plain_learner(spark):
+    rng = np.random.default_rng(8)
+    good, bad = "the model reads a long and careful text about rivers".split(), "buy now click here free money win win".split()
+    texts = [" ".join(rng.choice(good if k % 2 else bad, 12)) for k in range(40)] + ["", "a a a"]
+    samples = [(t, k % 2) for k, t in enumerate(texts[:30])]
+    made = []
+    for t, y in samples:
+        at, n = np.unique(quality.Hasher().indices(t), return_counts=True)
+        made.append((at, n, y))
+    got = {r.doc_id: r.score for r in quality.scored(docs(spark, texts), quality.train(made)).collect()}
+    want = plain_quality(samples, texts)
+    assert max(abs(got[k] - w) for k, w in enumerate(want)) < 1e-9
+    assert got[1] > 0.5 > got[0]
+
+
+def test_quality_sample_is_bounded_by_bytes(spark, monkeypatch):
+    texts = [f"w{k} " * 3 + " ".join(f"x{j}" for j in range(k, k + 200)) for k in range(60)]
+    labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id long, quality int")
+    seen = []
+    monkeypatch.setattr(quality, "train", lambda samples: seen.append(samples) or np.zeros((1 << quality.BITS) + 1))
+    for most in (1 << 30, 40_000):
+        quality.fit(docs(spark, texts), labels, most_bytes=most)
+    assert 0 < sum(8 * len(at) for at, _, _ in seen[1]) < 80_000 < sum(8 * len(at) for at, _, _ in seen[0])
