@@ -11,7 +11,7 @@ from pyspark.sql.types import StructType
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset (local tests)."""
+    """Folder that driver and executors share: spark.checkpoint.dir; where it is unset one of our own, under a local master alone."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         if spark.sparkContext.getCheckpointDir() is None:
@@ -19,15 +19,31 @@ def shared_dir(spark: SparkSession) -> str:
         return found.rstrip("/")
     have = spark.sparkContext.getCheckpointDir()
     if have is None:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         have = "file://" + tempfile.mkdtemp(prefix="farcell-")
         spark.sparkContext.setCheckpointDir(have)
         have = spark.sparkContext.getCheckpointDir()
     return have.rstrip("/")
 
 
+_MADE: set[str] = set()
+
+
 def scratch(spark: SparkSession, label: str) -> str:
     """A new folder name under the shared folder."""
-    return f"{shared_dir(spark)}/farcell-{label}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/farcell-{label}-{uuid.uuid4().hex}"
+    _MADE.add(path)
+    return path
+
+
+def remove_scratch(spark: SparkSession) -> int:
+    """Deletes the folders that this process has made, and says how many. Call it when no frame that reads them is needed any more."""
+    jvm, n = spark.sparkContext._jvm, 0
+    while _MADE:
+        path = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        n += path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return n
 
 
 def written(df: DataFrame, label: str) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from farcell.llm import decontam, language, license_scan, pii, quality, secret_scan, simhash, vector_dedup
 from farcell.llm.common import load, scratch
 from farcell.llm.packing import pack
-from farcell.llm.token_files import read_token_files, write_token_files
+from farcell.llm.token_files import read_manifest, read_token_files, write_token_files
 
 
 def vocabulary() -> str:
@@ -30,8 +30,8 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch(spark, "tokens")
-    manifest = write_token_files(load(spark, sf_dir, "documents"), path, vocabulary())
-    return read_token_files(manifest, path)
+    write_token_files(load(spark, sf_dir, "documents"), path, vocabulary())
+    return read_token_files(read_manifest(spark, path), path)
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,8 +20,9 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.parquet as pq
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from farcell.llm.common import id_and_text
@@ -29,6 +30,7 @@ from farcell.llm.encode import encoder
 
 BATCH_ROWS = 64
 MANIFEST = "shard int, n_docs long, n_tokens long"
+MANIFEST_FILE = "manifest.parquet"
 #: Texts that are encoded in one go: bounds a worker's memory for tables of long texts.
 CHUNK_CHARS = 3_000_000
 
@@ -133,9 +135,20 @@ def write_token_files(docs: DataFrame, path: str, vocabulary: str, end_id: int =
     for shard, n_docs, n_tokens in sorted(map(tuple, rows)):
         found.append((shard, n_docs, n_tokens, base))
         base += n_tokens
+    fs, root = _filesystem(path)
+    fs.create_dir(root, recursive=True)
+    columns = list(zip(*found)) or [()] * 4
+    table = pa.table({c: pa.array(x, kind) for (c, kind), x in zip((("shard", pa.int32()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("base", pa.int64())), columns)})
+    with fs.open_output_stream(f"{root}/{MANIFEST_FILE}") as out:  # a row a shard: the files alone tell each shard's place
+        pq.write_table(table, out)
     return spark.createDataFrame(found, MANIFEST + ", base long")
 
 
+def read_manifest(spark: SparkSession, path: str) -> DataFrame:
+    """(shard, n_docs, n_tokens, base) as written beside the shards."""
+    return spark.read.schema(MANIFEST + ", base long").parquet(f"{path}/{MANIFEST_FILE}")
+
+
 def _open(fs, path: str) -> pa.ipc.RecordBatchFileReader:
     from pyarrow import fs as kinds
 
@@ -154,6 +167,22 @@ def read_positions(path: str, shard: int, start: int, count: int) -> np.ndarray:
     return np.concatenate(parts) if parts else np.zeros(0, np.uint32)
 
 
+def read_ids(path: str, start: int, count: int) -> np.ndarray:
+    """Ids start .. start + count of the whole set by random access, across shards, from the files alone."""
+    fs, root = _filesystem(path)
+    with fs.open_input_file(f"{root}/{MANIFEST_FILE}") as f:
+        table = pq.read_table(f)
+    shards, sizes, bases = (table.column(c).to_numpy() for c in ("shard", "n_tokens", "base"))
+    parts = [np.zeros(0, np.uint32)]
+    for k in range(max(0, int(np.searchsorted(bases, start, side="right")) - 1), len(bases)):
+        low, high = max(start, int(bases[k])), min(start + count, int(bases[k] + sizes[k]))
+        if bases[k] >= start + count:
+            break
+        if low < high:
+            parts.append(read_positions(path, int(shards[k]), low - int(bases[k]), high - low))
+    return np.concatenate(parts)
+
+
 def read_token_files(manifest: DataFrame, path: str) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of every document, from the files alone; a task reads a shard at a time."""
 

@@ -55,6 +55,10 @@ def check_tokens(spark, table, plain):
         at += r.n_tokens
     assert [by_start[s].doc_id for s in sorted(by_start)] == [r.doc_id for r in rows]
     assert sorted(r.ids_crc32 for r in got) == sorted(crc(plain(r.text)) for r in rows)
+    assert sorted(map(tuple, token_files.read_manifest(spark, path).collect())) == sorted(map(tuple, manifest.collect()))
+    whole = [x for s in sorted(manifest.collect()) for x in token_files.read_positions(path, s.shard, 0, s.n_tokens)]
+    for start in (0, at // 3, max(0, at - 7)):  # across shards, and past the end
+        assert list(token_files.read_ids(path, start, at // 2)) == whole[start : start + at // 2]
     for shard in manifest.collect():
         own = token_files.read_positions(path, shard.shard, 0, shard.n_tokens)
         n = max(0, min(70, shard.n_tokens - 5))
