@@ -29,7 +29,7 @@ from farcell.llm.graph import components
 
 BLOCK_DIMS = 8
 #: (vectors of the largest label, grid coordinates of a block): more cells cost each row more probes, fewer cells more comparisons.
-GRID = ((4_000, 4), (40_000, 6))
+GRID = ((50_000, 4), (500_000, 6))
 #: Slack on squared distances for rounding of rotated coordinates (kept as 32-bit floats in the join).
 SLACK = 1e-5
 
@@ -101,8 +101,8 @@ def block_rows(classes: DataFrame, limit: float, grid: int = BLOCK_DIMS) -> Data
     return classes.select("rep", "grp", "vector").mapInArrow(run, f"grp long, block int, cell long, rep long, probes boolean, budget double, {fields}")
 
 
-#: A vector divided by the power of two below its largest component, which is exact.
-SCALED = "transform(vector, x -> x / pow(2D, floor(log2(array_max(transform(vector, y -> abs(y)))))))"
+#: The power of two below a vector's largest component: division by it is exact. Kept as a column, so that it is found once a vector.
+SCALE = "pow(2D, floor(log2(array_max(transform(vector, y -> abs(y))))))"
 
 
 def _dot(a: Column, b: Column) -> Column:
@@ -118,14 +118,14 @@ def near_vectors(table: DataFrame, least_cosine: float = 0.98, id_col: str = "ve
     good = rows.where("ok")
     # class numbers don't rest on vec_id, which may be null or repeated
     classes = good.groupBy("label", "grp", "mark", "vector").agg(F.min("vec_id").alias("least"), F.count(F.lit(1)).alias("copies"))
-    classes = written(classes.withColumn("rep", F.monotonically_increasing_id()), "vector-classes")
+    classes = written(classes.withColumn("rep", F.monotonically_increasing_id()).withColumn("scale", F.expr(SCALE)), "vector-classes")
     largest = classes.groupBy("grp").count().agg(F.max("count")).first()[0] or 0
     blocks = written(block_rows(classes, 2 - 2 * least_cosine, grid_dims(largest)), "blocks")
     p, s = blocks.where("probes").alias("p"), blocks.where("not probes").alias("s")
     gap = " + ".join(f"(p.y{k} - s.y{k}) * (p.y{k} - s.y{k})" for k in range(BLOCK_DIMS))
     met = p.join(s, F.expr(f"p.grp = s.grp and p.block = s.block and p.cell = s.cell and p.rep <> s.rep and {gap} <= p.budget"))
     pairs = met.select(F.least("p.rep", "s.rep").alias("a"), F.greatest("p.rep", "s.rep").alias("b")).distinct()
-    kept = classes.select("rep", "label", "copies", F.expr(SCALED).alias("vector"))
+    kept = classes.select("rep", "label", "copies", F.expr("transform(vector, x -> x / scale)").alias("vector"))
     kept = kept.withColumn("norm", F.sqrt(_dot(F.col("vector"), F.col("vector"))))  # one at least, as the largest component is
     a, b = kept.alias("x"), kept.alias("y")
     cosine = _dot(F.col("x.vector"), F.col("y.vector")) / (F.col("x.norm") * F.col("y.norm"))
