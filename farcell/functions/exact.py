@@ -109,6 +109,34 @@ class FarCell:
         return True
 
 
+def clip_by(cell: FarCell, x, y) -> list[tuple[int, int]]:
+    """Clips a cell by all the points of two arrays and returns the places that cut it, the deepest cut first.
+
+    Depths are found for whole arrays in floating point; a point that is within their error of cutting is tried exactly.
+    """
+    import numpy as np
+
+    qx, qy = cell.q
+    a, b = 2.0 * (qx - x), 2.0 * (qy - y)
+    c = float(qx * qx + qy * qy) - (x.astype(float) ** 2 + y.astype(float) ** 2)
+    open_, cutters = np.nonzero((x != qx) | (y != qy))[0], []
+    while len(open_) and not cell.empty:
+        ring = np.array([(float(u), float(v)) for u, v in cell.ring])
+        deep = np.full(len(open_), -np.inf)
+        for u, v in ring:
+            deep = np.maximum(deep, a[open_] * u + b[open_] * v - c[open_])
+        slack = 1e-9 * (1.0 + np.abs(ring).max() * (np.abs(a[open_]) + np.abs(b[open_])) + np.abs(c[open_]))
+        open_, deep = open_[deep > -slack], deep[deep > -slack]
+        if not len(open_):
+            break
+        at = int(deep.argmax())
+        px, py = int(x[open_[at]]), int(y[open_[at]])
+        if cell.clip((2 * (qx - px), 2 * (qy - py), qx * qx + qy * qy - px * px - py * py)):
+            cutters.append((px, py))
+        open_ = np.delete(open_, at)
+    return cutters
+
+
 #: Coordinates stay within this bound, so squared distances and half-planes fit 64 bits.
 WIDE = 1 << 29
 

@@ -142,24 +142,24 @@ register(f"SELECT qid, count(*) AS n FROM ({O.bi(CUST, SUPP)}) t GROUP BY qid HA
 register("SELECT event_id, '{\"id\":' || event_id || ',\"k\":' || CAST(json_extract(props, '$.k') AS BIGINT) || '}' AS js FROM events", "fn_json")(lambda s, f: table(s, f, "events").select("event_id", F.to_json(F.struct(F.col("event_id").alias("id"), F.get_json_object("props", "$.k").cast("long").alias("k"))).alias("js")))
 
 
-@register(O.bi(CUST, SUPP, "g.pid <= 40"))
+@register(O.bi(CUST, SUPP))
 def sql_bi_owned(spark, sf):
     """The two-colour form in Spark SQL with named parameters: a point counts unless some member is further."""
     p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "QG_SUPP")
-    text = """SELECT q.pid AS qid, p.pid FROM {p} p CROSS JOIN (SELECT * FROM {g} WHERE pid <= :most) q WHERE NOT EXISTS (SELECT 1 FROM {g} r
-WHERE (p.x - r.x) * (p.x - r.x) + (p.y - r.y) * (p.y - r.y) > (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y))"""
-    return spark.sql(text, args={"most": 40}, p=p, g=g)
+    text = """SELECT q.pid AS qid, p.pid FROM {p} p CROSS JOIN {g} q WHERE NOT EXISTS (SELECT 1 FROM {g} r
+WHERE :far + (p.x - r.x) * (p.x - r.x) + (p.y - r.y) * (p.y - r.y) > (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y))"""
+    return spark.sql(text, args={"far": 0}, p=p, g=g)
 
 
 # ---- what streams give, as batches; tests replay them as streams ----
 
 _INSERTS = "event_type IN ('view', 'click', 'purchase', 'signup')"
-_INSERTED = f"SELECT t.* FROM ({EVENT_POINTS}) t JOIN events ON event_id = t.pid WHERE {_INSERTS} AND t.pid <= 2000"
+_INSERTED = f"SELECT t.* FROM ({EVENT_POINTS}) t JOIN events ON event_id = t.pid WHERE {_INSERTS}"
 
 
 @register(f"SELECT pid, x, y FROM {O.hull(_INSERTED)} t")
 def stream_hull_final(spark, sf):
-    p = points_of_events(table(spark, sf, "events").where(_INSERTS).where("event_id <= 2000"))
+    p = points_of_events(table(spark, sf, "events").where(_INSERTS))
     return H.points_frame(spark, H.collect_hull(p.select("pid", "x", "y")))
 
 
@@ -171,7 +171,7 @@ register(f"SELECT qid::BIGINT AS qid, count(*) AS n_owned FROM ({_EVENT_OWNERS})
 
 def _timed(spark, sf):
     e = points_of_events(table(spark, sf, "events"))
-    return e.join(W.assign_owner(e.select("pid", "x", "y"), _LIVE).select("pid", F.col("owner").alias("qid")), "pid").withColumn("s", F.expr("unix_timestamp(ts) - 1704067200"))
+    return W.assign_owner(e, _LIVE, ("ts",)).withColumnRenamed("owner", "qid").withColumn("s", F.expr("unix_timestamp(ts) - 1704067200"))
 
 
 register(f"SELECT {_SEC} // 86400 AS day, qid::BIGINT AS qid, count(*) AS n_owned FROM ({_EVENT_OWNERS}) t JOIN events ON event_id = t.pid GROUP BY ALL", "win_tumbling")(

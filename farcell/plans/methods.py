@@ -45,6 +45,16 @@ def at_sites(method, sites=None) -> DataFrame:
     return union([method((x, y)).select(F.lit(i).cast("long").alias("qid"), "pid") for i, x, y in (sites or SITES)])
 
 
+def flagged_at_sites(method, sites=None) -> DataFrame:
+    """(qid, pid, exact) of a method at every site."""
+    return union([method((x, y)).select(F.lit(i).cast("long").alias("qid"), "pid", "exact") for i, x, y in (sites or SITES)])
+
+
+def _kernel_mono(src: str, k: int) -> str:
+    """Points that sites own against the corners of a kernel hull alone."""
+    return f"WITH k AS (SELECT pid, x, y FROM {O.kernel(src, k)} t), p AS ({src}), q(qid, x, y) AS {O.values(SITES[:2])}, m AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'k')}) AS most FROM p, k GROUP BY p.pid, p.x, p.y) SELECT q.qid, m.pid FROM q, m WHERE {O.d2('m', 'q')} >= m.most"
+
+
 def sites_frame(spark: SparkSession, sites) -> DataFrame:
     return spark.createDataFrame(sites, "pid long, x long, y long")
 
@@ -286,10 +296,25 @@ def mono_member_query(spark, sf):
     return at_sites(lambda q: W.mono_hull_cell(p, q, ring), [(c.pid, c.x, c.y) for c in ring])
 
 
-@register(O.mono(CUST, SITES[:3]))
+@register(f"SELECT *, true AS exact FROM ({MONO_CUST}) t")
 def mono_policy(spark, sf):
     p = load_points(spark, sf, "PT_CUST")
-    return at_sites(lambda q: W.mono_policy(p, q), SITES[:3])
+    return flagged_at_sites(lambda q: W.mono_policy(p, q))
+
+
+@register(f"SELECT *, true AS exact FROM ({MONO_CUST}) t")
+def mono_policy_progressive(spark, sf):
+    """A hull over its limit (two corners here): the progressive search answers, exactly."""
+    p = load_points(spark, sf, "PT_CUST")
+    index = G.index_of(G.pack(p, mode="range").persist())
+    return flagged_at_sites(lambda q: W.mono_policy(p, q, limit=2, index=index))
+
+
+@register(f"SELECT t.*, false AS exact FROM ({_kernel_mono(CUST, 20)}) t")
+def mono_policy_kernel(spark, sf):
+    """The same with a kernel hull, on request and flagged."""
+    p = load_points(spark, sf, "PT_CUST")
+    return flagged_at_sites(lambda q: W.mono_policy(p, q, limit=2, policy="kernel", k=20), SITES[:2])
 
 
 @register(f"WITH k AS (SELECT pid, x, y FROM {_KERNEL_ORDERS} t), p AS ({ORDERS}), q(qid, x, y) AS {O.values(SITES[:2])}, m AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'k')}) AS most FROM p, k GROUP BY p.pid, p.x, p.y) SELECT q.qid, m.pid FROM q, m WHERE {O.d2('m', 'q')} >= m.most")
@@ -484,23 +509,23 @@ def _bi(spark, sf):
     return load_points(spark, sf, "PT_ORDERS"), load_points(spark, sf, "QG_SUPP")
 
 
-def _first_corners(ring, n=3):
-    return [(c.pid, c.x, c.y) for c in sorted(ring, key=lambda c: c.pid)[:n]]
+def _sites(ring):
+    return [(c.pid, c.x, c.y) for c in ring]
 
 
-_SOME = f"g.pid IN (SELECT pid FROM {O.hull(SUPP)} h ORDER BY pid LIMIT 3)"
+_CORNERS = f"g.pid IN (SELECT pid FROM {O.hull(SUPP)} h)"
 
 
-@register(O.bi(ORDERS, SUPP, _SOME))
+@register(O.bi(ORDERS, SUPP, _CORNERS))
 def bi_brute(spark, sf):
     p, g = _bi(spark, sf)
-    return at_sites(lambda q: W.bi_brute(p, g, q), _first_corners(H.collect_hull(g)))
+    return at_sites(lambda q: W.bi_brute(p, g, q), _sites(H.collect_hull(g)))
 
 
-@register(O.bi(CUST, SUPP, _SOME))
+@register(O.bi(CUST, SUPP, _CORNERS))
 def bi_brute_disk(spark, sf):
     p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "QG_SUPP")
-    return at_sites(lambda q: W.bi_brute(p, g, q, in_memory=False), _first_corners(H.collect_hull(g)))
+    return at_sites(lambda q: W.bi_brute(p, g, q, in_memory=False), _sites(H.collect_hull(g)))
 
 
 @register(BI)
@@ -510,56 +535,62 @@ def bi_cell(spark, sf):
     return at_sites(lambda q: W.bi_cell(p, q, ring), [(c.pid, c.x, c.y) for c in ring])
 
 
-@register(O.bi(ORDERS, SUPP, f"g.pid IN (SELECT pid FROM ({SUPP}) s WHERE pid NOT IN (SELECT pid FROM {O.hull(SUPP)} h) ORDER BY pid LIMIT 3)"))
+@register(O.bi(ORDERS, SUPP, f"g.pid IN (SELECT pid FROM ({SUPP}) s WHERE pid NOT IN (SELECT pid FROM {O.hull(SUPP)} h))"))
 def bi_inside_empty(spark, sf):
-    """Members that are no corner own nothing."""
+    """Members that are no corner own nothing: whatever all of them own, in one pass."""
     p, g = _bi(spark, sf)
-    ring = H.collect_hull(g)
-    rest = g.where(~F.col("pid").isin([c.pid for c in ring])).orderBy("pid").limit(3).collect()
-    return at_sites(lambda q: W.bi_cell(p, q, ring), [(r.pid, r.x, r.y) for r in rest])
+    corners = [c.pid for c in H.collect_hull(g)]
+    return W.bi_batch(p, g.select(F.col("pid").alias("gid"), F.lit(1).alias("one")).where(~F.col("gid").isin(corners)).select("gid").crossJoin(F.broadcast(H.points_frame(spark, H.collect_hull(g)))).select("gid", F.col("pid").alias("qid"), "x", "y", F.lit(False).alias("is_query")).union(g.where(~F.col("pid").isin(corners)).select(F.col("pid").alias("gid"), F.col("pid").alias("qid"), "x", "y", F.lit(True)))).select(F.col("gid").alias("qid"), "pid")
 
 
-@register(f"SELECT count(*) AS n_differing FROM (SELECT 1 WHERE false)")
+@register(f"WITH h AS (SELECT pid, x, y FROM {O.hull(SUPP)} t), p AS ({ORDERS}), g AS ({SUPP}), a AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'h')}) AS by_corners FROM p, h GROUP BY ALL), b AS (SELECT p.pid, max({O.d2('p', 'g')}) AS by_members FROM p, g GROUP BY p.pid) SELECT h.pid AS qid, count(*) FILTER ({O.d2('a', 'h')} >= by_corners) AS n_corners, count(*) FILTER ({O.d2('a', 'h')} >= by_members) AS n_members, count(*) FILTER (({O.d2('a', 'h')} >= by_corners) <> ({O.d2('a', 'h')} >= by_members)) AS n_differing FROM h, a JOIN b ON a.pid = b.pid GROUP BY h.pid")
 def bi_cell_equals_full(spark, sf):
-    """Points on which the cell from the corners and the cell from all members differ: none."""
+    """For every corner, what its cell from the corners and its cell from all members own, and on how many points they differ."""
     p, g = _bi(spark, sf)
-    every = [Pt(r.x, r.y, r.pid) for r in g.limit(W.BROADCAST_ROWS).collect()]
-    ring, n = hull_of(every), []
-    for q in ring[:3]:
-        a, b = W.bi_cell(p, q, ring), W.inside(p, far_cell(q, every))
-        n += [a.exceptAll(b), b.exceptAll(a)]
-    return union(n).agg(F.count(F.lit(1)).alias("n_differing"))
+    ring, rows = H.collect_hull(g), []
+    for q in ring:
+        a, b = W.bi_cell(p, q, ring).select("pid", F.lit(1).alias("a")), W.inside(p, W.scanned_cell(g, q)).select("pid", F.lit(1).alias("b"))
+        rows.append(a.join(b, "pid", "full").agg(F.lit(q.pid).cast("long").alias("qid"), F.count("a").alias("n_corners"), F.count("b").alias("n_members"), F.count_if(F.col("a").isNull() | F.col("b").isNull()).alias("n_differing")))
+    return union(rows)
 
 
 _BIG = points_sql("PT_PART")
 
 
-@register(O.bi(CUST, _BIG, f"g.pid IN (SELECT pid FROM {O.hull(_BIG)} h ORDER BY pid LIMIT 3)"))
+@register(O.bi(CUST, _BIG, f"g.pid IN (SELECT pid FROM {O.hull(_BIG)} h)"))
 def bi_cell_disk(spark, sf):
     """A larger group: its hull comes from a distributed scan, the group is never broadcast."""
     p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "PT_PART")
     ring = H.collect_hull(g)
-    return at_sites(lambda q: W.bi_cell(p, q, ring), _first_corners(ring))
+    return at_sites(lambda q: W.bi_cell(p, q, ring), _sites(ring))
 
 
-@register(O.bi(ORDERS, SUPP, "g.pid <= 60"))
+@register(BI)
 def bi_pick_any(spark, sf):
+    """Any member may be asked: those that are no corner need no scan, the others are cells of one join."""
     p, g = _bi(spark, sf)
     ring = H.collect_hull(g)
-    return at_sites(lambda q: W.bi_cell(p, q, ring), [(r.pid, r.x, r.y) for r in g.where("pid <= 60").collect()])
+    return W.box_join(p, W.corner_cells(g, ring))
 
 
-@register(O.bi(ORDERS, SUPP, _SOME))
+@register(O.bi(ORDERS, SUPP, _CORNERS))
 def bi_pick_corner(spark, sf):
     p, g = _bi(spark, sf)
     ring = H.collect_hull(g)
-    return at_sites(lambda q: W.bi_cell(p, q, ring), _first_corners(ring))
+    return at_sites(lambda q: W.bi_cell(p, q, ring), _sites(ring))
 
 
-@register(O.bi(CUST, SUPP, _SOME))
+@register(f"SELECT t.*, true AS exact FROM ({O.bi(CUST, SUPP, _CORNERS)}) t")
 def bi_policy(spark, sf):
     p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "QG_SUPP")
-    return at_sites(lambda q: W.bi_cell_of(p, g, q), _first_corners(H.collect_hull(g)))
+    return flagged_at_sites(lambda q: W.bi_cell_of(p, g, q), _sites(H.collect_hull(g)))
+
+
+@register(f"SELECT t.*, true AS exact FROM ({O.bi(CUST, SUPP, _CORNERS)}) t")
+def bi_policy_scan(spark, sf):
+    """A hull over its limit (two corners here): each cell comes from one scan of the group, exactly."""
+    p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "QG_SUPP")
+    return flagged_at_sites(lambda q: W.bi_cell_of(p, g, q, limit=2), _sites(H.collect_hull(g)))
 
 
 def _approx_sql(src: str, group: str, sites, k: int = _K) -> str:
@@ -657,12 +688,12 @@ def _vectors(dims: int, duck: bool) -> str:
 def _metric_sql(metric: str, dims: int = 8) -> str:
     gap = "lambda i: abs(p.v[i] - g.v[i])" if metric != "l2" else "lambda i: (p.v[i] - g.v[i]) * (p.v[i] - g.v[i])"
     d = f"{'list_max' if metric == 'linf' else 'list_sum'}(list_transform(generate_series(1, {dims}), {gap}))"
-    return f"WITH p AS ({_vectors(dims, True)}), g AS (SELECT * FROM p WHERE pid % 20 = 0), f AS (SELECT p.pid, g.pid AS owner, row_number() OVER (PARTITION BY p.pid ORDER BY {d} DESC, g.pid) AS k FROM p, g) SELECT pid, owner FROM f WHERE k = 1"
+    return f"WITH p AS ({_vectors(dims, True)}), g AS (SELECT * FROM p), f AS (SELECT p.pid, g.pid AS owner, row_number() OVER (PARTITION BY p.pid ORDER BY {d} DESC, g.pid) AS k FROM p, g) SELECT pid, owner FROM f WHERE k = 1"
 
 
 def _metric(spark, sf, metric):
     v = run_sql(spark, sf, _vectors(8, False))
-    return W.owned_metric(v, v.where("pid % 20 = 0"), metric)
+    return W.owned_metric(v, v, metric)
 
 
 register(_metric_sql("l2"), "owned_dd")(lambda spark, sf: _metric(spark, sf, "l2"))
@@ -682,13 +713,13 @@ _GROUPS = "SELECT {g}::BIGINT AS gid, pid AS qid, x, y FROM ({s}) t"
 
 
 def _batch_sql() -> str:
-    parts = " UNION ALL ".join(_GROUPS.format(g=i, s=group_sql("PT_PART", a, 50)) for i, a in enumerate((1, 3, 10)))
-    return f"WITH g AS ({parts}), p AS ({CUST}), m AS (SELECT g.gid, p.pid, p.x, p.y, max({O.d2('p', 'g')}) AS most FROM p, g GROUP BY g.gid, p.pid, p.x, p.y) SELECT DISTINCT g.gid, m.pid FROM g JOIN m ON g.gid = m.gid WHERE g.qid <= 25 AND {O.d2('m', 'g')} >= m.most"
+    parts = " UNION ALL ".join(_GROUPS.format(g=i, s=group_sql("PT_PART", a)) for i, a in enumerate((1, 3, 10)))
+    return f"WITH g AS ({parts}), p AS ({CUST}), m AS (SELECT g.gid, p.pid, p.x, p.y, max({O.d2('p', 'g')}) AS most FROM p, g GROUP BY g.gid, p.pid, p.x, p.y) SELECT DISTINCT g.gid, m.pid FROM g JOIN m ON g.gid = m.gid WHERE {O.d2('m', 'g')} >= m.most"
 
 
 @register(_batch_sql())
 def bi_batch(spark, sf):
-    groups = union([load_group(spark, sf, "PT_PART", a, 50).select(F.lit(i).cast("long").alias("gid"), F.col("pid").alias("qid"), "x", "y", (F.col("pid") <= 25).alias("is_query")) for i, a in enumerate((1, 3, 10))])
+    groups = union([load_group(spark, sf, "PT_PART", a).select(F.lit(i).cast("long").alias("gid"), F.col("pid").alias("qid"), "x", "y", F.lit(True).alias("is_query")) for i, a in enumerate((1, 3, 10))])
     return W.bi_batch(load_points(spark, sf, "PT_CUST"), groups).distinct()
 
 
@@ -699,7 +730,7 @@ _OWNED_DIMS = f"SELECT o.owner AS qid, d.n_name, d.r_name FROM ({O.owners(CUST,
 def _dims(spark, sf):
     p = run_sql(spark, sf, _DIMS.format(p=points_sql("PT_CUST", duck=False)))
     ring = H.collect_hull(load_points(spark, sf, "QG_SUPP"))
-    return p.join(W.assign_owner(p.select("pid", "x", "y"), ring), "pid").withColumnRenamed("owner", "qid")
+    return W.assign_owner(p, ring, ("n_name", "r_name")).withColumnRenamed("owner", "qid")
 
 
 register(f"SELECT r_name, qid, count(*) AS n_owned FROM ({_OWNED_DIMS}) t GROUP BY ROLLUP (r_name, qid)", "census_rollup")(lambda s, f: _dims(s, f).rollup("r_name", "qid").agg(F.count(F.lit(1)).alias("n_owned")))
