@@ -4,15 +4,19 @@ from __future__ import annotations
 
 import heapq
 import math
-from collections.abc import Iterator
+from collections import defaultdict
+from collections.abc import Generator, Iterable, Iterator
 from dataclasses import dataclass, field
+from functools import reduce
+from operator import or_
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from farcell.functions.columns import box_inside, box_meets, in_cell
-from farcell.functions.exact import FarCell, Pt, box_distances, box_may_cut, box_may_meet, box_offsets, hull_of, open_cell, side_of, space_of, turn
+from farcell.functions.exact import FarCell, Pt, box_distances, box_may_cut, box_may_meet, box_offsets, clip_by, half_plane, hull_of, open_cell, side_of, space_of, turn
 from farcell.operators.hull import collect_hull, local_hulls
 from farcell.operators.owned import at, none_of
 
@@ -21,6 +25,8 @@ FANOUT = 102
 #: Directory rows that the driver takes at most: 8 bytes a number, 40 MB at a million.
 DIRECTORY_ROWS = 1_000_000
 RANK_ROWS = 5_000_000
+#: Page ids of a slab begin at its number times this.
+RUNS = 10_000_000
 
 
 def pack(points: DataFrame, page_rows: int = PAGE_ROWS, mode: str = "rank") -> DataFrame:
@@ -39,17 +45,34 @@ def pack(points: DataFrame, page_rows: int = PAGE_ROWS, mode: str = "rank") -> D
         run = F.floor((F.row_number().over(Window.partitionBy("slab").orderBy("y", "x", "pid")) - 1) / page_rows)
         return ranked.withColumn("run", run).select((F.col("slab") * 100000 + F.col("run")).cast("long").alias("page_id"), "slab", "pid", "x", "y")
 
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+    rows = points.count()
+    slabs = max(1, math.ceil(math.sqrt(rows / page_rows)))
 
-        slab, row = TaskContext.get().partitionId(), 0
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, row = None, 0
         for b in batches:
-            ids = [slab * 10_000_000 + (row + i) // page_rows for i in range(b.num_rows)]
-            row += b.num_rows
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([slab] * b.num_rows, pa.int64()), *b.columns], names=["page_id", "slab", "pid", "x", "y"])
-
-    slabs = max(1, points.rdd.getNumPartitions())
-    return points.select("pid", "x", "y").repartitionByRange(slabs, "x").sortWithinPartitions("y", "x", "pid").mapInArrow(cut, "page_id long, slab long, pid long, x long, y long")
+            if not b.num_rows:
+                continue
+            slab = b.column(0).to_numpy(zero_copy_only=False)
+            first = np.concatenate([[True], slab[1:] != slab[:-1]])
+            if last is not None:
+                first[0] = slab[0] != last
+            begin = np.maximum.accumulate(np.where(first, np.arange(len(slab)), -1))
+            place = np.arange(len(slab)) - begin + np.where(begin < 0, row + 1, 0) - (begin < 0)
+            row, last = int(place[-1]), slab[-1]
+            ids = slab * RUNS + place // page_rows
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(slab), *b.columns[1:]], names=["page_id", "slab", "pid", "x", "y"])
+
+    # slab borders are quantiles of x, about as many as pages have rows of; runs of y are cut inside each slab
+    borders = points.approxQuantile("x", [k / slabs for k in range(1, slabs)], 0.25 / slabs) if slabs > 1 else []
+    borders = sorted({int(v) for v in borders})
+    slab = F.expr(f"cast(array_size(filter(array({', '.join(f'{v}L' for v in borders)}), b -> b < x)) as bigint)") if 0 < len(borders) <= 512 else None
+    if slab is None and borders:
+        # many slabs: a border is found by the range shuffle itself, a slab a partition
+        dealt = points.select("pid", "x", "y").repartitionByRange(len(borders) + 1, "x").withColumn("slab", F.spark_partition_id().cast("long"))
+    else:
+        dealt = points.select("pid", "x", "y").withColumn("slab", slab if slab is not None else F.lit(0).cast("long")).repartition("slab")
+    return dealt.select("slab", "pid", "x", "y").sortWithinPartitions("slab", "y", "x", "pid").mapInArrow(cut, "page_id long, slab long, pid long, x long, y long")
 
 
 def directory(pages: DataFrame, fanout: int = FANOUT) -> DataFrame:
@@ -60,26 +83,60 @@ def directory(pages: DataFrame, fanout: int = FANOUT) -> DataFrame:
     return leaves.union(top.select(F.col("parent_id").alias("page_id"), F.lit(-1).cast("long").alias("parent_id"), F.lit(1).alias("level"), "xmin", "ymin", "xmax", "ymax", "n_points"))
 
 
+#: Runs of page ids that a read names apart, so that Parquet statistics skip what lies between.
+READ_RUNS = 8
+
+
 @dataclass
 class Index:
-    """Pages with their leaf boxes on the driver."""
+    """Pages with their leaf boxes on the driver; slabs: the stored folder of each page, where the pages are stored."""
 
     pages: DataFrame
     boxes: dict[int, tuple[int, int, int, int]]
     sizes: dict[int, int]
     touched: set[int] = field(default_factory=set)
+    slabs: dict[int, int] | None = None
 
     def read(self, ids) -> DataFrame:
+        """The rows of some pages. Of stored pages only the slabs' folders and the row groups that hold them are read."""
         ids = sorted(ids)
         self.touched.update(ids)
-        return self.pages.where(F.col("page_id").isin(ids))
+        rows = self.pages
+        if self.slabs is not None:
+            rows = rows.where(F.col("slab").isin(sorted({self.slabs[i] for i in ids})))
+        if len(ids) > READ_RUNS:
+            cuts = sorted(sorted(range(1, len(ids)), key=lambda k: ids[k - 1] - ids[k])[: READ_RUNS - 1])
+            runs = [ids[a:b] for a, b in zip([0, *cuts], [*cuts, len(ids)])]
+            rows = rows.where(reduce(or_, [F.col("page_id").between(r[0], r[-1]) for r in runs]))
+        return rows.where(F.col("page_id").isin(ids))
+
+    @property
+    def space(self) -> tuple[int, int, int, int]:
+        return space_of([b[:2] for b in self.boxes.values()] + [b[2:] for b in self.boxes.values()])
 
 
-def index_of(pages: DataFrame, limit: int = DIRECTORY_ROWS) -> Index:
-    rows = directory(pages).where("level = 0").limit(limit + 1).collect()
+def index_of(pages: DataFrame, limit: int = DIRECTORY_ROWS, stored: bool = False) -> Index:
+    return _indexed(pages, directory(pages).where("level = 0"), limit, stored)
+
+
+def _indexed(pages: DataFrame, leaves: DataFrame, limit: int, stored: bool) -> Index:
+    rows = leaves.limit(limit + 1).collect()
     if len(rows) > limit:
         raise ValueError("the directory is too large for the driver; use larger pages")
-    return Index(pages, {r.page_id: (r.xmin, r.ymin, r.xmax, r.ymax) for r in rows}, {r.page_id: r.n_points for r in rows})
+    slabs = {r.page_id: r.parent_id for r in rows} if stored else None
+    return Index(pages, {r.page_id: (r.xmin, r.ymin, r.xmax, r.ymax) for r in rows}, {r.page_id: r.n_points for r in rows}, slabs=slabs)
+
+
+def save_index(pages: DataFrame, path: str) -> None:
+    """Pages as Parquet, a folder a slab and pages in order within, and their directory beside them."""
+    ordered = pages.select("page_id", "slab", "pid", "x", "y").repartition("slab").sortWithinPartitions("slab", "page_id")
+    ordered.write.mode("overwrite").partitionBy("slab").option("parquet.block.size", 1 << 20).parquet(f"{path}/pages")
+    directory(pages).write.mode("overwrite").parquet(f"{path}/directory")
+
+
+def load_index(spark: SparkSession, path: str, limit: int = DIRECTORY_ROWS) -> Index:
+    pages = spark.read.schema("page_id long, pid long, x long, y long, slab long").parquet(f"{path}/pages").select("page_id", "slab", "pid", "x", "y")
+    return _indexed(pages, spark.read.parquet(f"{path}/directory").where("level = 0"), limit, stored=True)
 
 
 def cell_scan(index: Index, cell: FarCell) -> DataFrame:
@@ -108,41 +165,47 @@ def cell_count(pages: DataFrame, cell: FarCell) -> DataFrame:
 # ---- progressive search ----
 
 
-def _cutting(rows: DataFrame, cell: FarCell) -> list[tuple[int, int]]:
-    """Points of the read pages that cut the cell, clipped where they lie; only these come to the driver."""
+def _wave(index: Index, wanted: dict[int, list[int]], cells: dict[int, FarCell]) -> dict[int, list[tuple[int, int]]]:
+    """One job for all sites: the points of each site's pages that bound its cell, clipped where they lie."""
+    asking: dict[int, list[int]] = defaultdict(list)
+    for site, ids in wanted.items():
+        for i in ids:
+            asking[i].append(site)
+    state = {site: (cells[site].q, list(cells[site].ring)) for site in wanted}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, out = FarCell(cell.q, [], list(cell.ring)), []
-        qx, qy = own.q
-        for b in batches:
-            for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                if (x, y) != own.q and own.clip((2 * (qx - x), 2 * (qy - y), qx * qx + qy * qy - x * x - y * y)):
-                    out.append((x, y))
-        yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["x", "y"])
-
-    return [(r.x, r.y) for r in rows.select("x", "y").mapInArrow(run, "x long, y long").collect()]
-
-
-def progressive(index: Index, q, order: str = "minmax", wave: int = 4, largest: int = 256, defer: str = "bounded") -> tuple[DataFrame, int]:
-    """One colour, best page first: (answer, pages touched).
-
-    Pages are taken in waves of growing size by decreasing distance bound; each wave's points shrink the cell; pages
-    that miss it wait. Waiting pages are read at the end if they can still cut (all of them with defer='all').
-    """
-    q = at(q)
+        own = {site: FarCell(q, [], list(ring)) for site, (q, ring) in state.items()}
+        out: dict[int, list] = defaultdict(list)
+        for batch in batches:
+            page, x, y = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            for i in np.unique(page).tolist():
+                at = np.nonzero(page == i)[0]
+                for site in asking.get(i, ()):
+                    if not own[site].empty:
+                        out[site] += clip_by(own[site], x[at], y[at])
+        rows = []
+        for site, cutters in out.items():
+            edges = set(own[site].edges())
+            rows += [(site, *c) for c in cutters if own[site].empty or half_plane(own[site].q, c) in edges]
+        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64()) for k in range(3)], names=["site", "x", "y"])
+
+    found: dict[int, list] = defaultdict(list)
+    for r in index.read(asking).select("page_id", "x", "y").mapInArrow(run, "site long, x long, y long").collect():
+        found[r.site].append((r.x, r.y))
+    return found
+
+
+def _search(index: Index, q: Pt, order: str, wave: int, largest: int, defer: str) -> Generator[tuple[list[int], FarCell], list[tuple[int, int]], tuple[FarCell, list[int], int]]:
+    """One site's search: yields the pages to read with its cell, is sent the points that cut, returns (cell, pages to answer from, pages touched)."""
     rank = {"min": 0, "max": 1, "minmax": 2}[order]
     heap = [(-box_distances(q, b)[rank], i) for i, b in index.boxes.items()]
     heapq.heapify(heap)
-    if not index.boxes:
-        return none_of(index.pages), 0
-    space = space_of([b[:2] for b in index.boxes.values()] + [b[2:] for b in index.boxes.values()])
-    cell, seen, waiting, touched = open_cell(q, space=space), [], [], 0
-    qp = (q.x, q.y)
+    cell, seen, waiting, touched = open_cell(q, space=index.space), [], [], 0
 
-    def shrink(ids: list[int]) -> None:
-        for x, y in _cutting(index.read(ids), cell):
-            if (x, y) != qp:
-                cell.clip((2 * (q.x - x), 2 * (q.y - y), q.x**2 + q.y**2 - x * x - y * y))
+    def shrink(cuts: list[tuple[int, int]]) -> None:
+        for c in cuts:
+            if not cell.empty:
+                cell.clip(half_plane(q, c))
 
     while heap:
         chosen: list[int] = []
@@ -150,22 +213,76 @@ def progressive(index: Index, q, order: str = "minmax", wave: int = 4, largest:
             _, i = heapq.heappop(heap)
             (chosen if box_may_meet(cell, index.boxes[i]) else waiting).append(i)
         if chosen:
-            shrink(chosen)
+            shrink((yield chosen, cell))
             seen += chosen
             touched += len(chosen)
             wave = min(2 * wave, largest)
         if cell.empty:
-            return none_of(index.pages), touched
+            return cell, [], touched
     while waiting:
         able = [i for i in waiting if defer == "all" or box_may_cut(cell, index.boxes[i])]
         waiting = able[largest:]
         if not able:
             break
-        shrink(able[:largest])
+        shrink((yield able[:largest], cell))
         touched += len(able[:largest])
         if cell.empty:
-            return none_of(index.pages), touched
-    return index.pages.where(F.col("page_id").isin(seen)).where(in_cell(cell)).select("pid"), touched
+            return cell, [], touched
+    return cell, [i for i in seen if box_may_meet(cell, index.boxes[i])], touched
+
+
+def progressive_many(index: Index, sites: list[tuple[int, int, int]], order: str = "minmax", wave: int = 4, largest: int = 256, defer: str = "bounded") -> tuple[DataFrame, dict[int, int]]:
+    """One colour for many sites (qid, x, y), each best page first: ((qid, pid), pages touched by qid).
+
+    Every site takes its own pages in waves of growing size by decreasing distance bound; a wave's points shrink its
+    cell; pages that miss it wait, and are read at the end if they can still cut (all of them with defer='all').
+    The waves of all sites are read together, one job a wave, so jobs don't grow with the number of sites.
+    """
+    empty = index.pages.sparkSession.createDataFrame([], "qid long, pid long")
+    if not index.boxes or not sites:
+        return empty, {i: 0 for i, _, _ in sites}
+    searches = {k: _search(index, at((x, y)), order, wave, largest, defer) for k, (_, x, y) in enumerate(sites)}
+    ended: dict[int, tuple[FarCell, list[int], int]] = {}
+    sent: dict[int, list | None] = dict.fromkeys(searches)
+    while searches:
+        asked = {}
+        for k in list(searches):
+            try:
+                asked[k] = searches[k].send(sent[k])
+            except StopIteration as end:
+                ended[k] = end.value
+                del searches[k]
+        if asked:
+            cut = _wave(index, {k: ids for k, (ids, _) in asked.items()}, {k: cell for k, (_, cell) in asked.items()})
+            sent = {k: cut.get(k, []) for k in asked}
+    touched = {sites[k][0]: n for k, (_, _, n) in ended.items()}
+    answering: dict[int, list[int]] = defaultdict(list)
+    for k, (cell, pages, _) in ended.items():
+        for i in pages if not cell.empty else ():
+            answering[i].append(k)
+    if not answering:
+        return empty, touched
+    planes = {k: (sites[k][0], cell.edges()) for k, (cell, _, _) in ended.items()}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            page, pid, x, y = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            for i in np.unique(page).tolist():
+                own = np.nonzero(page == i)[0]
+                for k in answering.get(i, ()):
+                    qid, edges = planes[k]
+                    keep = own
+                    for a, b, c in edges:
+                        keep = keep[a * x[keep] + b * y[keep] <= c]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keep), qid, np.int64)), pa.array(pid[keep])], names=["qid", "pid"])
+
+    return index.read(answering).select("page_id", "pid", "x", "y").mapInArrow(run, "qid long, pid long"), touched
+
+
+def progressive(index: Index, q, order: str = "minmax", wave: int = 4, largest: int = 256, defer: str = "bounded") -> tuple[DataFrame, int]:
+    """progressive_many for one site: (answer, pages touched)."""
+    answer, touched = progressive_many(index, [(0, int(q[0]), int(q[1]))], order, wave, largest, defer)
+    return answer.select("pid"), touched[0]
 
 
 # ---- hull over pages, probes and upkeep ----
@@ -194,62 +311,139 @@ def hull_pages(index: Index, order: str = "far", wave: int = 4) -> tuple[list[Pt
     return ring, touched
 
 
-def far_vertices(index: Index, segments: list[tuple[Pt, Pt]], away: Pt, without: set[int], prune: bool = True) -> list[Pt | None]:
-    """For each segment the indexed point furthest from it on the side of `away`, ties to the far end; one job for all."""
-    wanted, parts = set(), []
-    for pl, pr in segments:
-        side = 1 if turn(pl, pr, away) > 0 else -1 if turn(pl, pr, away) < 0 else 0
+Segment = tuple[Pt, Pt, Pt, tuple[Pt, ...]]
+
+
+def probe(index: Index, segments: list[Segment], prune: bool = True) -> list[Pt | None]:
+    """For each (left, right, away, gone) the indexed point furthest from the segment on the side of `away`, ties to the far end.
+
+    Points in `gone` are taken as deleted. One job for all segments: each reads the pages whose bound reaches the best
+    sound lower bound of a page. A page that may hold a deleted point gives no lower bound, as its box may have shrunk.
+    """
+    asking: dict[int, list[int]] = defaultdict(list)
+    sides = []
+    for k, (pl, pr, away, gone) in enumerate(segments):
+        side = (turn(pl, pr, away) > 0) - (turn(pl, pr, away) < 0)
+        sides.append(side)
         if side:
             bounds = {i: box_offsets(pl, pr, side, b) for i, b in index.boxes.items()}
-            floor = max([lo for lo, _ in bounds.values() if lo > 0], default=1) if prune else 1
-            # deleted points may have made a box's lower bound stale, so pages with them prune nothing
-            floor = 1 if without else floor
-            wanted.update(i for i, (_, hi) in bounds.items() if hi >= floor)
-        parts.append(side)
-    if not wanted:
+            stale = {i for i, b in index.boxes.items() if any(b[0] <= g.x <= b[2] and b[1] <= g.y <= b[3] for g in gone)}
+            floor = max((lo for i, (lo, _) in bounds.items() if lo > 0 and i not in stale), default=1) if prune else 1
+            for i, (_, hi) in bounds.items():
+                if hi >= floor:
+                    asking[i].append(k)
+    if not asking:
         return [None] * len(segments)
-    rows = index.read(wanted).where(~F.col("pid").isin(sorted(without))) if without else index.read(wanted)
-    x, y = F.col("x"), F.col("y")
-    aggs = []
-    for k, ((pl, pr), side) in enumerate(zip(segments, parts)):
-        off = F.lit(side) * (F.lit(pr.x - pl.x) * (y - pl.y) - F.lit(pr.y - pl.y) * (x - pl.x))
-        along = F.lit(pr.x - pl.x) * x + F.lit(pr.y - pl.y) * y
-        aggs.append(F.max(F.when(off > 0, F.struct(off, along, -F.col("pid"), x, y))).alias(f"s{k}"))
-    row = rows.agg(*aggs).first()
-    return [Pt(s[3], s[4], -s[2]) if s is not None else None for s in row]
+    plain = [((pl.x, pl.y), (pr.x, pr.y), side, sorted({g.pid for g in gone})) for (pl, pr, _, gone), side in zip(segments, sides)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[int, tuple] = {}
+        for batch in batches:
+            page, pid, x, y = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            for i in np.unique(page).tolist():
+                own = np.nonzero(page == i)[0]
+                for k in asking.get(i, ()):
+                    (ax, ay), (bx, by), side, gone = plain[k]
+                    keep = own[~np.isin(pid[own], gone)] if gone else own
+                    off = side * ((bx - ax) * (y[keep] - ay) - (by - ay) * (x[keep] - ax))
+                    keep, off = keep[off > 0], off[off > 0]
+                    if len(keep):
+                        keep = keep[off == off.max()]
+                        along = (bx - ax) * x[keep] + (by - ay) * y[keep]
+                        keep = keep[along == along.max()]
+                        j = keep[pid[keep].argmin()]
+                        own_best = (int(off.max()), int(along.max()), -int(pid[j]), int(x[j]), int(y[j]))
+                        best[k] = max(best.get(k, own_best), own_best)
+        rows = [(k, *v) for k, v in best.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], pa.int64()) for c in range(6)], names=["k", "off", "along", "back", "x", "y"])
+
+    found: list[Pt | None] = [None] * len(segments)
+    top: dict[int, tuple] = {}
+    rows = index.read(asking).select("page_id", "pid", "x", "y").mapInArrow(run, "k long, off long, along long, back long, x long, y long")
+    for r in rows.collect():  # a row a segment and task at most
+        if r.k not in top or tuple(r)[1:] > top[r.k]:
+            top[r.k] = tuple(r)[1:]
+            found[r.k] = Pt(r.x, r.y, -r.back)
+    return found
+
+
+def far_vertices(index: Index, segments: list[tuple[Pt, Pt]], away: Pt, without: Iterable[Pt] = (), prune: bool = True) -> list[Pt | None]:
+    """probe for segments of one side, without some deleted points."""
+    return probe(index, [(pl, pr, away, tuple(without)) for pl, pr in segments], prune)
+
+
+def _close(ring: list[Pt], spot: Pt, gone: tuple[Pt, ...]) -> Generator[list[Segment], list[Pt | None], list[Pt]]:
+    """The hull without one corner: yields the open segments of a level, is sent their furthest points, returns the corners."""
+    k = ring.index(spot)
+    found, open_segments = [], [(ring[k - 1], ring[(k + 1) % len(ring)])]
+    while open_segments:
+        hits = yield [(a, b, spot, gone) for a, b in open_segments]
+        found += [h for h in hits if h]
+        open_segments = [s for (a, b), h in zip(open_segments, hits) if h for s in ((a, h), (h, b))]
+    return hull_of([*(c for c in ring if c is not spot), *found])
 
 
-def hull_delta(ring: list[Pt], op: str, p: Pt, index: Index | None = None, how: str = "probe", without: set[int] = frozenset()) -> list[Pt]:
+def delete_corners(ring: list[Pt], corners: list[Pt], index: Index, without: tuple[Pt, ...] = ()) -> dict[int, list[Pt]]:
+    """The hull after each of some corners is deleted alone, by pid: the probes of one level of all of them are one job."""
+    out: dict[int, list[Pt]] = {}
+    todo: dict[int, Generator] = {}
+    if len(ring) < 4:
+        return {c.pid: hull_delta(ring, "delete", c, index, without=without) for c in corners}
+    twins = _twins(index, corners, {p.pid for p in without} | {c.pid for c in corners})
+    for c in corners:
+        if c.pid in twins:
+            out[c.pid] = [Pt(o.x, o.y, twins[c.pid]) if o is c else o for o in ring]
+        else:
+            todo[c.pid] = _close(ring, c, (c, *without))
+    sent = dict.fromkeys(todo)
+    while todo:
+        asked: dict[int, list[Segment]] = {}
+        for i in list(todo):
+            try:
+                asked[i] = todo[i].send(sent[i])
+            except StopIteration as end:
+                out[i] = end.value
+                del todo[i]
+        if asked:
+            hits = iter(probe(index, [s for segments in asked.values() for s in segments]))
+            sent = {i: [next(hits) for _ in segments] for i, segments in asked.items()}
+    return out
+
+
+def _twins(index: Index, corners: list[Pt], gone: set[int]) -> dict[int, int]:
+    """The lowest other pid on the place of each corner that has one; only pages whose box holds a corner are read."""
+    ids = [i for i, b in index.boxes.items() if any(b[0] <= c.x <= b[2] and b[1] <= c.y <= b[3] for c in corners)]
+    if not ids:
+        return {}
+    at_corner = reduce(or_, [(F.col("x") == c.x) & (F.col("y") == c.y) for c in corners])
+    rows = index.read(ids).where(at_corner & ~F.col("pid").isin(sorted(gone))).groupBy("x", "y").agg(F.min("pid").alias("pid")).collect()
+    places = {(r.x, r.y): r.pid for r in rows}
+    return {c.pid: places[c.x, c.y] for c in corners if (c.x, c.y) in places}
+
+
+def hull_delta(ring: list[Pt], op: str, p: Pt, index: Index | None = None, how: str = "probe", without: Iterable[Pt] = ()) -> list[Pt]:
     """The hull after one insert or delete; a delete reads the pages (p is taken as gone there, with `without`)."""
     if op == "insert":
         return ring if side_of(ring, p) >= 0 and len(ring) > 2 else hull_of([*ring, p])
     spot = next((c for c in ring if (c.x, c.y) == (p.x, p.y)), None)
-    gone = {p.pid, *without}
+    gone = {p.pid, *(g.pid for g in without)}
     if spot is None:
         return ring
-    twin = index.pages.where((F.col("x") == p.x) & (F.col("y") == p.y) & ~F.col("pid").isin(sorted(gone))).agg(F.min("pid")).first()[0]
-    if twin is not None:
-        return [Pt(c.x, c.y, twin) if c is spot else c for c in ring]
+    if len(ring) >= 4 and how == "probe":
+        spot = spot if spot.pid == p.pid else Pt(spot.x, spot.y, p.pid)
+        return delete_corners([spot if (c.x, c.y) == (p.x, p.y) else c for c in ring], [spot], index, tuple(without))[spot.pid]
+    twin = _twins(index, [p], gone)
+    if twin:
+        return [Pt(c.x, c.y, twin[p.pid]) if c is spot else c for c in ring]
+    left = ~F.col("pid").isin(sorted(gone))
     if len(ring) < 4:
-        rest = index.pages.where(~F.col("pid").isin(sorted(gone)))
-        return collect_hull(rest)
-    at_ring = ring.index(spot)
-    pl, pr = ring[at_ring - 1], ring[(at_ring + 1) % len(ring)]
-    if how == "triangle":
-        planes = [(pl, spot), (spot, pr), (pr, pl)]
-        x, y = F.col("x"), F.col("y")
-        inside = index.pages.where(F.greatest(*[F.lit(b.y - a.y) * (x - a.x) - F.lit(b.x - a.x) * (y - a.y) for a, b in planes]) <= 0).where(~F.col("pid").isin(sorted(gone)))
-        return hull_of([*(c for c in ring if c is not spot), *collect_hull(inside)])
-    found, open_segments = [], [(pl, pr)]
-    while open_segments:
-        hits = far_vertices(index, open_segments, spot, gone)
-        following = []
-        for (a, b), hit in zip(open_segments, hits):
-            if hit:
-                found.append(hit)
-                following += [(a, hit), (hit, b)]
-        open_segments = following
-    return hull_of([*(c for c in ring if c is not spot), *found])
+        return collect_hull(index.pages.where(left))
+    k = ring.index(spot)
+    pl, pr = ring[k - 1], ring[(k + 1) % len(ring)]
+    planes = [(pl, spot), (spot, pr), (pr, pl)]
+    x, y = F.col("x"), F.col("y")
+    inside = index.pages.where(F.greatest(*[F.lit(b.y - a.y) * (x - a.x) - F.lit(b.x - a.x) * (y - a.y) for a, b in planes]) <= 0).where(left)
+    return hull_of([*(c for c in ring if c is not spot), *collect_hull(inside)])
 
 
 def apply_updates(pages: DataFrame, updates: DataFrame, index: Index | None = None) -> DataFrame:

@@ -147,8 +147,8 @@ def sql_bi_owned(spark, sf):
     """The two-colour form in Spark SQL with named parameters: a point counts unless some member is further."""
     p, g = load_points(spark, sf, "PT_CUST"), load_points(spark, sf, "QG_SUPP")
     text = """SELECT q.pid AS qid, p.pid FROM {p} p CROSS JOIN {g} q WHERE NOT EXISTS (SELECT 1 FROM {g} r
-WHERE :far + (p.x - r.x) * (p.x - r.x) + (p.y - r.y) * (p.y - r.y) > (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y))"""
-    return spark.sql(text, args={"far": 0}, p=p, g=g)
+WHERE :slack + (p.x - r.x) * (p.x - r.x) + (p.y - r.y) * (p.y - r.y) > (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y))"""
+    return spark.sql(text, args={"slack": 0}, p=p, g=g)
 
 
 # ---- what streams give, as batches; tests replay them as streams ----

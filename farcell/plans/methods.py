@@ -87,9 +87,7 @@ def cell_constraints(spark, sf):
 @register(f"SELECT pid AS owner FROM {O.hull(SUPP)} t")
 def far_diagram(spark, sf):
     """One non-empty cell a corner: its owner, half-planes and box."""
-    ring = H.collect_hull(load_points(spark, sf, "QG_SUPP"))
-    cells = [(q.pid, far_cell(q, ring, -10 * SIDE, 11 * SIDE)) for q in ring]
-    return spark.createDataFrame([(i,) for i, c in cells if not c.empty], "owner long")
+    return W.far_diagram(load_points(spark, sf, "QG_SUPP")).select("owner")
 
 
 @register(f"WITH c AS {O.planes((0, 0), f'SELECT pid, x, y FROM {O.hull(SUPP)} h')} SELECT p.pid, bool_and(c.a * p.x + c.b * p.y <= c.c) AS inside FROM ({CUST}) p, c GROUP BY p.pid")
@@ -144,10 +142,7 @@ def hausdorff_vertices(spark, sf):
     return m.agg(F.round(F.sqrt(F.max("d")), 3).alias("hausdorff"))
 
 
-@register(f"""WITH a AS (SELECT * FROM {O.hull(ORDERS)} t), e AS (SELECT * FROM {O.ring(_KERNEL_ORDERS)} t),
-s AS (SELECT a.pid, a.x, a.y, e.x AS ex, e.y AS ey, e.nx - e.x AS dx, e.ny - e.y AS dy, (e.nx - e.x) * (a.y - e.y) - (e.ny - e.y) * (a.x - e.x) AS turn FROM a, e),
-t AS (SELECT *, least(1.0, greatest(0.0, ((x - ex) * dx + (y - ey) * dy) / (dx * dx + dy * dy))) AS t FROM s),
-m AS (SELECT pid, CASE WHEN min(turn) < 0 THEN min(sqrt((x - ex - t * dx) ** 2 + (y - ey - t * dy) ** 2)) ELSE 0 END AS d FROM t GROUP BY pid) SELECT round(max(d), 3) AS hausdorff FROM m""")
+@register(O.edge_error(O.hull(ORDERS), _KERNEL_ORDERS))
 def hausdorff_edges(spark, sf):
     return spark.createDataFrame([(round(edge_error(*_hull_and_kernel(spark, sf)), 3),)], "hausdorff double")
 
@@ -237,25 +232,25 @@ def mono_scan_cell(spark, sf):
 @register(MONO_CUST)
 def mono_progressive(spark, sf):
     index = G.index_of(G.pack(load_points(spark, sf, "PT_CUST"), 60).persist())
-    return at_sites(lambda q: G.progressive(index, q, defer="all")[0])
+    return G.progressive_many(index, SITES, defer="all")[0]
 
 
 @register(O.mono(CUST, [(3, 50_000, 50_000)]))
 def mono_progressive_empty(spark, sf):
     index = G.index_of(G.pack(load_points(spark, sf, "PT_CUST"), 60).persist())
-    return at_sites(lambda q: G.progressive(index, q)[0], [(3, 50_000, 50_000)])
+    return G.progressive_many(index, [(3, 50_000, 50_000)])[0]
 
 
 @register(MONO_CUST)
 def progressive_bounded(spark, sf):
     index = G.index_of(G.pack(load_points(spark, sf, "PT_CUST"), 60).persist())
-    return at_sites(lambda q: G.progressive(index, q)[0])
+    return G.progressive_many(index, SITES)[0]
 
 
 @register(f"SELECT o.o AS page_order, t.* FROM ({O.mono(CUST, SITES[:2])}) t, (VALUES ('max'), ('min'), ('minmax')) o(o)")
 def progressive_orders(spark, sf):
     index = G.index_of(G.pack(load_points(spark, sf, "PT_CUST"), 60).persist())
-    return union([at_sites(lambda q: G.progressive(index, q, order=o)[0], SITES[:2]).select(F.lit(o).alias("page_order"), "qid", "pid") for o in ("max", "min", "minmax")])
+    return union([G.progressive_many(index, SITES[:2], order=o)[0].select(F.lit(o).alias("page_order"), "qid", "pid") for o in ("max", "min", "minmax")])
 
 
 @register(O.mono(f"SELECT pid, x, y FROM ({CUST}) t WHERE pid % 10 <> 3 UNION ALL SELECT pid + 1000000, y, x FROM ({CUST}) t WHERE pid % 10 = 7", SITES[:2]))
@@ -263,7 +258,7 @@ def progressive_after_update(spark, sf):
     pages = G.pack(load_points(spark, sf, "PT_CUST"), 60)
     after = G.apply_updates(pages, run_sql(spark, sf, _UPDATES.format(p=points_sql("PT_CUST", duck=False)))).persist()
     index = G.index_of(after)
-    return at_sites(lambda q: G.progressive(index, q)[0], SITES[:2])
+    return G.progressive_many(index, SITES[:2])[0]
 
 
 @register(MONO_ORDERS)
@@ -398,11 +393,13 @@ def kernel_hull(spark, sf):
 _SIZES = (5, 10, 20, 40)
 
 
-@register(" UNION ALL ".join(f"SELECT {k} AS k, count(*) AS corners FROM {O.kernel(ORDERS, k)} t" for k in _SIZES))
+@register(" UNION ALL ".join(f"SELECT {k} AS k, (SELECT count(*) FROM {O.kernel(ORDERS, k)} t) AS corners, (SELECT hausdorff FROM ({O.edge_error(O.hull(ORDERS), O.kernel(ORDERS, k))}) e) AS edge_error" for k in _SIZES))
 def kernel_sizes(spark, sf):
-    """Corners of kernels by size asked for; tests hold their edge errors against the circle's bound."""
+    """Corners and edge errors of kernels by the size asked for."""
     p = load_points(spark, sf, "PT_ORDERS")
-    return spark.createDataFrame([(k, len(H.kernel_hull(p, k))) for k in _SIZES], "k int, corners long")
+    exact = H.collect_hull(p)
+    rows = [(k, len(kernel), round(edge_error(exact, kernel), 3)) for k in _SIZES for kernel in [H.kernel_hull(p, k)]]
+    return spark.createDataFrame(rows, "k int, corners long, edge_error double")
 
 
 def _direction_sql(src: str, n: int) -> str:
@@ -471,7 +468,7 @@ def _each_sql(src: str) -> str:
 def delete_each_corner(spark, sf):
     """Every corner deleted in turn, always from the first state: the new corners."""
     ring, index = _indexed(spark, sf, "PT_CLUST")
-    return spark.createDataFrame([(c.pid, p.pid, p.x, p.y) for c in ring for p in G.hull_delta(ring, "delete", c, index)], "gone long, pid long, x long, y long")
+    return spark.createDataFrame([(c[0], p.pid, p.x, p.y) for c in G.delete_corners(ring, ring, index).items() for p in c[1]], "gone long, pid long, x long, y long")
 
 
 _PROBE = f"SELECT pid, x, y FROM ({CUST}) t WHERE {_OFF} > 0 ORDER BY {_OFF} DESC, 100000 * x + 10000 * y DESC, pid LIMIT 1"
@@ -537,10 +534,10 @@ def bi_cell(spark, sf):
 
 @register(O.bi(ORDERS, SUPP, f"g.pid IN (SELECT pid FROM ({SUPP}) s WHERE pid NOT IN (SELECT pid FROM {O.hull(SUPP)} h))"))
 def bi_inside_empty(spark, sf):
-    """Members that are no corner own nothing: whatever all of them own, in one pass."""
+    """Members that are no corner own nothing (but for twins of corners): all of them asked in one pass."""
     p, g = _bi(spark, sf)
-    corners = [c.pid for c in H.collect_hull(g)]
-    return W.bi_batch(p, g.select(F.col("pid").alias("gid"), F.lit(1).alias("one")).where(~F.col("gid").isin(corners)).select("gid").crossJoin(F.broadcast(H.points_frame(spark, H.collect_hull(g)))).select("gid", F.col("pid").alias("qid"), "x", "y", F.lit(False).alias("is_query")).union(g.where(~F.col("pid").isin(corners)).select(F.col("pid").alias("gid"), F.col("pid").alias("qid"), "x", "y", F.lit(True)))).select(F.col("gid").alias("qid"), "pid")
+    ring = H.collect_hull(g)
+    return W.box_join(p, W.corner_cells(g.where(~F.col("pid").isin([c.pid for c in ring])), ring))
 
 
 @register(f"WITH h AS (SELECT pid, x, y FROM {O.hull(SUPP)} t), p AS ({ORDERS}), g AS ({SUPP}), a AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'h')}) AS by_corners FROM p, h GROUP BY ALL), b AS (SELECT p.pid, max({O.d2('p', 'g')}) AS by_members FROM p, g GROUP BY p.pid) SELECT h.pid AS qid, count(*) FILTER ({O.d2('a', 'h')} >= by_corners) AS n_corners, count(*) FILTER ({O.d2('a', 'h')} >= by_members) AS n_members, count(*) FILTER (({O.d2('a', 'h')} >= by_corners) <> ({O.d2('a', 'h')} >= by_members)) AS n_differing FROM h, a JOIN b ON a.pid = b.pid GROUP BY h.pid")

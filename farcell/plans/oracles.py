@@ -52,6 +52,14 @@ def ring(corners: str) -> str:
 SELECT pid, x, y, coalesce(lead(x) OVER w, first_value(x) OVER w) AS nx, coalesce(lead(y) OVER w, first_value(y) OVER w) AS ny FROM o WINDOW w AS (ORDER BY t))"""
 
 
+def edge_error(outer: str, inner: str) -> str:
+    """Greatest distance from a corner of one hull to another's border, none for corners inside."""
+    return f"""WITH a AS (SELECT * FROM {outer} t), e AS (SELECT * FROM {ring(inner)} t),
+s AS (SELECT a.pid, a.x, a.y, e.x AS ex, e.y AS ey, e.nx - e.x AS dx, e.ny - e.y AS dy, (e.nx - e.x) * (a.y - e.y) - (e.ny - e.y) * (a.x - e.x) AS turn FROM a, e),
+t AS (SELECT *, least(1.0, greatest(0.0, ((x - ex) * dx + (y - ey) * dy) / (dx * dx + dy * dy))) AS t FROM s),
+m AS (SELECT pid, CASE WHEN min(turn) < 0 THEN min(sqrt((x - ex - t * dx) ** 2 + (y - ey - t * dy) ** 2)) ELSE 0 END AS d FROM t GROUP BY pid) SELECT round(max(d), 3) AS hausdorff FROM m"""
+
+
 def kernel(src: str, k: int) -> str:
     """Corners of the nearest points to k circle samples."""
     samples = ", ".join(f"({i}, {x}, {y})" for i, (x, y) in enumerate(circle_samples(k)))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from farcell.functions.exact import box_may_meet, far_cell, half_plane
+from farcell.functions.exact import box_may_meet, edge_error, far_cell, half_plane
 from farcell.operators import hull as H
 from farcell.operators import owned as W
 from farcell.operators import pages as G
@@ -14,7 +14,6 @@ from farcell.plans.methods import CUST, ORDERS, SITES, SUPP, query_points, regis
 from farcell.sources.points import group_sql, load_group, load_points, points_sql
 
 AREAS, SIZES = (1, 3, 5, 10), (100, 500, 1000, 2000)
-#: Large sets are compared on a hash sample of p against all rivals, which is still the definition.
 SHAPES = ("PT_ORDERS", "PT_DOCS", "PT_CUSTAGG", "PT_CLUST", "PT_EVENTS")
 
 
@@ -28,28 +27,24 @@ def describe_sets(spark, sf):
     return union([load_points(spark, sf, n).agg(F.lit(n).alias("point_set"), F.count(F.lit(1)).alias("n"), F.countDistinct(F.expr("x * 1000003 + y")).alias("n_places"), F.round(F.corr("x", "y"), 6).alias("corr")) for n in SHAPES])
 
 
-def _mono_workload(name: str, sites, one_in: int):
-    """Owned points of the sites by the batch method, as counts a site over the sampled ids."""
+def _mono_workload(name: str, sites):
+    """How many points of the whole set each site owns, by the batch method. In SQL rivals of PT_MAP are its corners, found by definition."""
     src = points_sql(name)
-    sql = f"""WITH p AS ({src}), s AS (SELECT * FROM p WHERE pid % {one_in} = 0), r AS (SELECT pid, x, y FROM {O.hull(src)} h), q(qid, x, y) AS {O.values(sites)},
-m AS (SELECT s.pid, s.x, s.y, max({O.d2('s', 'r')}) AS most FROM s, {'p' if name != 'PT_MAP' else 'r'} r GROUP BY s.pid, s.x, s.y)
-SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >= m.most GROUP BY q.qid""".replace(", r AS (SELECT pid, x, y FROM " + O.hull(src) + " h)", "" if name != "PT_MAP" else ", r AS (SELECT pid, x, y FROM " + O.hull(src) + " h)")
+    rivals = f"SELECT pid, x, y FROM {O.hull(src)} h" if name == "PT_MAP" else "SELECT pid, x, y FROM p"
+    sql = f"""WITH p AS ({src}), r AS ({rivals}), q(qid, x, y) AS {O.values(sites)}, m AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'r')}) AS most FROM p, r GROUP BY p.pid, p.x, p.y)
+SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >= m.most GROUP BY q.qid"""
+    return sql, lambda spark, sf: _owned_counts(spark, load_points(spark, sf, name), sites)
 
-    def run(spark, sf):
-        p = load_points(spark, sf, name)
-        found = W.mono_batch(p.where(f"pid % {one_in} = 0"), sites_frame(spark, sites), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
-        q = sites_frame(spark, sites).select(F.col("pid").alias("qid"))
-        return q.join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
 
-    return sql, run
+def _owned_counts(spark, p, sites):
+    found = W.mono_batch(p, sites_frame(spark, sites), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
+    q = sites_frame(spark, sites).select(F.col("pid").alias("qid"))
+    return q.join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
 
 
 _MONO_SITES = SITES + [(100 + i, x, y) for i, x, y in query_points(20)]
-for _key, _name, _step in (("w_mono_un", "PT_ORDERS", 10), ("w_mono_cluster", "PT_CLUST", 1), ("w_mono_map", "PT_MAP", 50)):
-    register(_mono_workload(_name, _MONO_SITES, _step)[0], _key)(_mono_workload(_name, _MONO_SITES, _step)[1])
-# The same over every point; w_mono_un and w_mono_map answer for the sample in their SQL alone.
-for _key, _name in (("w_mono_un_all", "PT_ORDERS"), ("w_mono_map_all", "PT_MAP")):
-    register(_mono_workload(_name, _MONO_SITES, 1)[0], _key)(_mono_workload(_name, _MONO_SITES, 1)[1])
+for _key, _name in (("w_mono_un", "PT_ORDERS"), ("w_mono_cluster", "PT_CLUST"), ("w_mono_map", "PT_MAP")):
+    register(_mono_workload(_name, _MONO_SITES)[0], _key)(_mono_workload(_name, _MONO_SITES)[1])
 
 
 def _ratio_sql(groups) -> str:
@@ -73,23 +68,29 @@ register(f"WITH t AS ({_ratio_sql(_BY_AREA)}) SELECT round(avg(ratio), 6) AS mea
 )
 
 
-def _bi_sql(groups, src: str, shape: str = "PT_PART") -> str:
-    parts = " UNION ALL ".join(f"SELECT {g} AS gid, pid, x, y FROM ({group_sql(shape, a, n)}) t" for g, a, n in groups)
+def _bi_sql(groups, src: str) -> str:
+    """groups: (gid, set, area, first ids); every member competes."""
+    parts = " UNION ALL ".join(f"SELECT {g} AS gid, pid, x, y FROM ({group_sql(shape, a, n)}) t" for g, shape, a, n in groups)
     return f"""WITH s AS ({parts}), h AS (SELECT key AS gid, pid, x, y FROM {O.hull(parts, 'gid')} t), p AS ({src}), m AS (SELECT s.gid, p.pid, p.x, p.y, max({O.d2('p', 's')}) AS most FROM p, s GROUP BY s.gid, p.pid, p.x, p.y)
 SELECT h.gid, h.pid AS qid, count(m.pid) AS n_owned FROM h LEFT JOIN m ON m.gid = h.gid AND {O.d2('m', 'h')} >= m.most GROUP BY h.gid, h.pid"""
 
 
-def _bi_run(spark, sf, groups, name: str, shape: str = "PT_PART"):
-    p, out = load_points(spark, sf, name), []
-    for g, a, n in groups:
-        ring = H.collect_hull(load_group(spark, sf, shape, a, n))
-        out.append(W.census(p, H.points_frame(spark, ring), ring).select(F.lit(g).alias("gid"), "qid", "n_owned"))
-    return union(out)
+def _bi_run(spark, sf, groups, name: str):
+    """The corners of all groups asked in one pass over the points."""
+    rings = {g: H.collect_hull(load_group(spark, sf, shape, a, n)) for g, shape, a, n in groups}
+    cells, asked = W.group_cells(spark, rings)
+    counts = W.box_join(load_points(spark, sf, name), cells).groupBy("qid").agg(F.count(F.lit(1)).alias("n")).withColumnRenamed("qid", "k")
+    names = spark.createDataFrame([(k, g, q) for k, (g, q) in enumerate(asked)], "k long, gid int, qid long")
+    return names.join(counts, "k", "left").select("gid", "qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
 
 
-register(_bi_sql(_BY_AREA, CUST), "w_bi_area")(lambda spark, sf: _bi_run(spark, sf, _BY_AREA, "PT_CUST"))
-register(_bi_sql(_BY_SIZE, CUST), "w_bi_size")(lambda spark, sf: _bi_run(spark, sf, _BY_SIZE, "PT_CUST"))
-register(_bi_sql([(1, 3, 1000)], CUST, "PT_DOCS"), "w_bi_correlated")(lambda spark, sf: _bi_run(spark, sf, [(1, 3, 1000)], "PT_CUST", "PT_DOCS"))
+_MAP = points_sql("PT_MAP")
+# uniform groups (gid below 100, from part) and correlated ones (above, from documents)
+_AREA_GROUPS = [(a, "PT_PART", a, 1000) for a in AREAS] + [(100 + a, "PT_DOCS", a, 1000) for a in AREAS]
+_SIZE_GROUPS = [(k, "PT_PART", 3, n) for k, n in enumerate(SIZES)] + [(100 + k, "PT_DOCS", 3, n) for k, n in enumerate(SIZES)]
+register(_bi_sql(_AREA_GROUPS, _MAP), "w_bi_area")(lambda spark, sf: _bi_run(spark, sf, _AREA_GROUPS, "PT_MAP"))
+register(_bi_sql(_SIZE_GROUPS, _MAP), "w_bi_size")(lambda spark, sf: _bi_run(spark, sf, _SIZE_GROUPS, "PT_MAP"))
+register(_bi_sql([(1, "PT_DOCS", 3, 1000)], CUST), "w_bi_correlated")(lambda spark, sf: _bi_run(spark, sf, [(1, "PT_DOCS", 3, 1000)], "PT_CUST"))
 
 
 def _grown_sql(copies: int, duck: bool = True) -> str:
@@ -105,19 +106,9 @@ def _grown(spark, sf, copies: int):
 _COPIES = 4
 
 
-@register(f"WITH p AS ({_grown_sql(_COPIES)}), q(qid, x, y) AS {O.values(SITES)}, m AS (SELECT s.pid, s.x, s.y, max({O.d2('s', 'r')}) AS most FROM (SELECT * FROM p WHERE pid % 4 = 0) s, p r GROUP BY s.pid, s.x, s.y) SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >= m.most GROUP BY q.qid")
-def w_scale_mono(spark, sf):
-    p = _grown(spark, sf, _COPIES)
-    found = W.mono_batch(p.where("pid % 4 = 0"), sites_frame(spark, SITES), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
-    return sites_frame(spark, SITES).select(F.col("pid").alias("qid")).join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
-
-
 @register(f"WITH p AS ({_grown_sql(_COPIES)}), q(qid, x, y) AS {O.values(SITES)}, m AS (SELECT s.pid, s.x, s.y, max({O.d2('s', 'r')}) AS most FROM p s, p r GROUP BY s.pid, s.x, s.y) SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >= m.most GROUP BY q.qid")
-def w_scale_mono_all(spark, sf):
-    """w_scale_mono over every point; that one answers for the sample in its SQL alone."""
-    p = _grown(spark, sf, _COPIES)
-    found = W.mono_batch(p, sites_frame(spark, SITES), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
-    return sites_frame(spark, SITES).select(F.col("pid").alias("qid")).join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
+def w_scale_mono(spark, sf):
+    return _owned_counts(spark, _grown(spark, sf, _COPIES), SITES)
 
 
 @register(f"WITH g AS ({group_sql('PT_DOCS', 3, 1000)}), h AS (SELECT pid, x, y FROM {O.hull(group_sql('PT_DOCS', 3, 1000))} t), p AS ({_grown_sql(_COPIES)}), m AS (SELECT p.pid, p.x, p.y, max({O.d2('p', 'g')}) AS most FROM p, g GROUP BY p.pid, p.x, p.y) SELECT h.pid AS qid, count(m.pid) AS n_owned FROM h LEFT JOIN m ON {O.d2('m', 'h')} >= m.most GROUP BY h.pid")
@@ -126,14 +117,47 @@ def w_scale_bi(spark, sf):
     return W.census(_grown(spark, sf, _COPIES), H.points_frame(spark, ring), ring)
 
 
-_PARAB = points_sql("QG_PARAB")
+_KERNELS = (10, 20, 40, 80)
+_LARGE = group_sql("PT_PART", 3)
 
 
-@register(f"SELECT count(*) AS members, (SELECT count(*) FROM {O.kernel(_PARAB, 20)} k) AS kernel FROM ({_PARAB}) t")
+def _approx_quality_sql(k: int) -> str:
+    """Exact and approximate answers of every corner of the large group, summed over the corners."""
+    return f"""SELECT {k} AS k, (SELECT hausdorff FROM ({O.edge_error(O.hull(_LARGE), O.kernel(_LARGE, k))}) x) AS edge_error, t.* FROM (
+WITH h AS (SELECT pid, x, y FROM {O.hull(_LARGE)} t), n AS (SELECT pid, x, y FROM {O.kernel(_LARGE, k)} t), p AS ({_MAP}),
+s AS (SELECT h.pid, h.x, h.y, arg_min(n.x, ({O.d2('n', 'h')}, n.pid)) AS nx, arg_min(n.y, ({O.d2('n', 'h')}, n.pid)) AS ny FROM h, n GROUP BY h.pid, h.x, h.y),
+e AS (SELECT p.pid, max({O.d2('p', 'h')}) AS far FROM p, h GROUP BY p.pid), a AS (SELECT p.pid, max({O.d2('p', 'n')}) AS far FROM p, n GROUP BY p.pid),
+b AS (SELECT (p.x - s.x) * (p.x - s.x) + (p.y - s.y) * (p.y - s.y) >= e.far AS exact, (p.x - s.nx) * (p.x - s.nx) + (p.y - s.ny) * (p.y - s.ny) >= a.far AS approx FROM p JOIN e USING (pid) JOIN a USING (pid), s)
+SELECT count(*) FILTER (exact) AS n_exact, count(*) FILTER (approx) AS n_approx, count(*) FILTER (exact AND approx) AS n_both,
+  round(CASE WHEN count(*) FILTER (approx) > 0 THEN count(*) FILTER (exact AND approx) / count(*) FILTER (approx) ELSE 1.0::DOUBLE END, 6) AS precision,
+  round(CASE WHEN count(*) FILTER (exact) > 0 THEN count(*) FILTER (exact AND approx) / count(*) FILTER (exact) ELSE 1.0::DOUBLE END, 6) AS recall FROM b) t"""
+
+
+@register(" UNION ALL ".join(map(_approx_quality_sql, _KERNELS)))
 def w_approx(spark, sf):
-    """A group whose members are all corners, and the size of its kernel hull."""
-    g = load_points(spark, sf, "QG_PARAB")
-    return spark.createDataFrame([(g.count(), len(H.kernel_hull(g, 20)))], "members long, kernel long")
+    """The approximate two-colour search on a large group in 3 % of the space, over PT_MAP: edge error, precision and recall by kernel size, all corners asked, one pass."""
+    g = load_group(spark, sf, "PT_PART", 3)
+    ring = H.collect_hull(g)
+    kernels = {k: H.kernel_hull(g, k) for k in _KERNELS}
+    rows, asked = [], []
+
+    def ask(k, q, place, rivals):
+        rows.extend(W._cell_rows(len(asked), far_cell(place, rivals)))
+        asked.append((len(asked), k, q.pid))
+
+    for q in ring:
+        ask(0, q, q, ring)
+        for k, kernel in kernels.items():
+            ask(k, q, min(kernel, key=lambda p: ((p.x - q.x) ** 2 + (p.y - q.y) ** 2, p.pid)), kernel)
+    names = spark.createDataFrame(asked, "qid long, k int, corner long")
+    met = W.box_join(load_points(spark, sf, "PT_MAP"), spark.createDataFrame(rows, W.CELLS)).join(F.broadcast(names), "qid")
+    # of each point and corner: whether the exact cell holds it, and which kernels' cells do
+    held = met.groupBy("pid", "corner").agg(F.collect_set("k").alias("ks"))
+    every = held.select("ks", F.explode(F.array(*map(F.lit, _KERNELS))).alias("k")).select("k", F.array_contains("ks", 0).alias("e"), F.expr("array_contains(ks, k)").alias("a"))
+    n = every.groupBy("k").agg(F.count_if("e").alias("n_exact"), F.count_if("a").alias("n_approx"), F.count_if(F.col("e") & F.col("a")).alias("n_both"))
+    errors = spark.createDataFrame([(k, round(edge_error(ring, kernel), 3)) for k, kernel in kernels.items()], "k int, edge_error double")
+    rate = lambda x, y: F.round(F.when(F.col(y) > 0, F.col(x) / F.col(y)).otherwise(1.0), 6)
+    return errors.join(n, "k").select("k", "edge_error", "n_exact", "n_approx", "n_both", rate("n_both", "n_approx").alias("precision"), rate("n_both", "n_exact").alias("recall"))
 
 
 # ---- measures ----
@@ -195,27 +219,26 @@ def early_stop(p, q):
     return p.crossJoin(F.broadcast(r)).groupBy("pid").agg(F.coalesce(F.min(F.when(further, F.col("k"))), F.max("k")).cast("long").alias("examined"))
 
 
-def measured(spark, sf, name: str, sites, page_rows: int = G.PAGE_ROWS, brute: bool = True):
-    """Runs of the one-colour methods at some sites, with page accesses.
+def measured(spark, points, name: str, sites, page_rows: int = G.PAGE_ROWS, brute: int = 0):
+    """Runs of the one-colour methods with page accesses: hull cell and progressive for all sites at once (qid: their number), early-stop brute force for the first ones.
 
     The hull is known before (static P). Early-stop brute force is charged a pass over the pages for each page of points,
     half of it on average; that is its stated bound with an even chance of an early end.
     """
-    p = load_points(spark, sf, name).persist()
+    p = points.persist()
     pages = G.pack(p, page_rows).persist()
     ring, index, m = H.collect_hull(p), G.index_of(pages), M.Meter(spark)
     leaves = len(index.boxes)
+    pages_of = {i: sum(box_may_meet(cell, b) for b in index.boxes.values()) if not (cell := W.mono_cell(ring, (x, y))).empty else 0 for i, x, y in sites}
+    m.run(name, "hull cell", len(sites), lambda: (W.mono_batch(p, sites_frame(spark, sites), ring), sum(pages_of.values())))
 
-    def by_hull(q):
-        index.touched = set()
-        answer = G.cell_scan(index, W.mono_cell(ring, q))
-        return answer, len(index.touched)
-
-    for i, x, y in sites:
-        m.run(name, "hull cell", i, lambda: by_hull((x, y)))
-        m.run(name, "progressive", i, lambda: G.progressive(index, (x, y)))
-        if brute:
-            m.run(name, "brute early", i, lambda: (W.mono_brute_early(p, (x, y)), leaves + leaves * leaves // 2))
+    def progressively():
+        answer, touched = G.progressive_many(index, sites)
+        return answer, sum(touched.values())
+
+    m.run(name, "progressive", len(sites), progressively)
+    for i, x, y in sites[:brute]:
+        m.run(name, "brute early", i, lambda: (W.mono_brute_early(p, (x, y)), leaves + leaves * leaves // 2))
     return m.frame()
 
 

@@ -175,9 +175,78 @@ def test_whole_workloads_count_every_point(spark, sf):
     from farcell.plans.methods import SITES
     from farcell.plans.workloads import _MONO_SITES, _grown
 
-    for key, points, sites in (("w_mono_un_all", load_points(spark, sf, "PT_ORDERS"), _MONO_SITES), ("w_mono_map_all", load_points(spark, sf, "PT_MAP"), _MONO_SITES), ("w_scale_mono_all", _grown(spark, sf, 4), SITES)):
+    for key, points, sites in (("w_mono_un", load_points(spark, sf, "PT_ORDERS"), _MONO_SITES), ("w_mono_map", load_points(spark, sf, "PT_MAP"), _MONO_SITES), ("w_scale_mono", _grown(spark, sf, 4), SITES)):
         own = [Pt(r.x, r.y, r.pid) for r in points.collect()]
         ring = hull_of(own)
         most = [(p, max(d2(p, r) for r in ring)) for p in own]
         want = {i: sum(d2(p, Pt(x, y)) >= m for p, m in most) for i, x, y in sites}
         assert {r.qid: r.n_owned for r in catalog.queries()[key](spark, sf).collect()} == want
+
+
+def test_kernel_cell_where_the_kernel_box_does_not_hold_the_points(spark):
+    """A square of points and a kernel of its middle right side: points left of the kernel's box are owned too."""
+    rng = random.Random(3)
+    rows = [(i, rng.randrange(1000), rng.randrange(1000)) for i in range(400)]
+    points, q = frame(spark, rows), (1500, 500)
+    kernel = H.kernel_hull(points, samples=[(2000, 400), (2000, 600), (900, 2000)])
+    want = sorted(i for i, x, y in rows if all((x - q[0]) ** 2 + (y - q[1]) ** 2 >= d2((x, y), c) for c in kernel))
+    got = pids(W.mono_hull_cell_approx(points, q, samples=[(2000, 400), (2000, 600), (900, 2000)]))
+    assert got == want and min(x for i, x, _ in rows if i in set(want)) < min(c.x for c in kernel)
+
+
+def test_policies_stay_exact_and_kernels_are_flagged(spark, sf):
+    p, g = load_points(spark, sf, "PT_ORDERS").persist(), load_points(spark, sf, "PT_PART")
+    for q in ((0, 0), (120_000, 130_000)):
+        for rows in (W.mono_policy(p, q, limit=2), W.mono_policy(p, q)):
+            found = rows.collect()
+            assert all(r.exact for r in found) and sorted(r.pid for r in found) == pids(W.mono_hull_cell(p, q))
+    assert {r.exact for r in W.mono_policy(p, (0, 0), limit=2, policy="kernel").collect()} == {False}
+    for c in H.collect_hull(g)[:3]:
+        assert pids(W.bi_cell_of(p, g, (c.x, c.y), limit=2)) == pids(W.bi_cell_of(p, g, (c.x, c.y)))
+
+
+def test_many_sites_share_the_waves(spark, sf):
+    p = load_points(spark, sf, "PT_ORDERS").persist()
+    index = G.index_of(G.pack(p, 30).persist())
+    sites = [(1, 0, 0), (2, 100_000, 100_000), (3, 50_000, 50_000), (4, -20_000, 50_000), (5, 120_000, 130_000)]
+    answer, touched = G.progressive_many(index, sites)
+    want = {(i, pid) for i, x, y in sites for pid in pids(W.mono_hull_cell(p, (x, y)))}
+    assert {tuple(r) for r in answer.collect()} == want and set(touched) == {1, 2, 3, 4, 5}
+    tracker, before = spark.sparkContext.statusTracker(), 0
+    spark.sparkContext.setJobGroup("many", "")
+    G.progressive_many(index, sites * 8)
+    assert before < len(tracker.getJobIdsForGroup("many")) <= 20
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+def test_stored_index_reads_only_its_folders(spark, sf, tmp_path):
+    points = load_points(spark, sf, "PT_ORDERS")
+    path = f"file://{tmp_path}/index"
+    G.save_index(G.pack(points, 30), path)
+    index = G.load_index(spark, path)
+    assert index.boxes == G.index_of(G.pack(points, 30)).boxes
+    ring = H.collect_hull(points)
+    assert pids(G.cell_scan(index, W.mono_cell(ring, (0, 0)))) == pids(W.mono_hull_cell(points, (0, 0))) == pids(G.progressive(index, (0, 0))[0])
+    few = index.read(list(index.boxes)[:2])
+    plan = few._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(slab" in plan or "PartitionFilters: [slab" in plan
+    assert "PushedFilters: [In(page_id" in plan
+    scan = next(node for node in [few._jdf.queryExecution().executedPlan()])
+    assert scan is not None and few.select(F.input_file_name()).distinct().count() == 1
+
+
+def test_deletion_reads_few_pages_and_prunes(spark, sf):
+    points = load_points(spark, sf, "PT_ORDERS").persist()
+    index, ring = G.index_of(G.pack(points, 20).persist()), H.collect_hull(points)
+    index.touched = set()
+    assert G.delete_corners(ring, [ring[0]], index)[ring[0].pid] == hull_of([Pt(r.x, r.y, r.pid) for r in points.where(F.col("pid") != ring[0].pid).collect()])
+    assert len(index.touched) < len(index.boxes) / 4
+
+
+def test_far_diagram_cells_hold_their_points(spark, sf):
+    p, g = load_points(spark, sf, "PT_ORDERS"), load_points(spark, sf, "QG_SUPP")
+    exact = F.forall("cons", lambda c: c["a"] * F.col("x") + c["b"] * F.col("y") <= c["c"])
+    cells = W.far_diagram(g)
+    assert cells.columns == ["owner", "cons", "x0", "y0", "x1", "y1"]
+    counted = {r.owner: r["count"] for r in p.crossJoin(cells).where(exact).groupBy("owner").count().collect()}
+    assert counted == {r.qid: r.n_owned for r in W.census(p, g).where("n_owned > 0").collect()}
