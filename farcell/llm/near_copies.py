@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import written
+from farcell.llm.common import discard, written
 from farcell.llm.graph import components
 
 LEAST_SHARE = 0.8
@@ -30,6 +30,8 @@ SHINGLE = 5
 COUNTERS = 1 << 18
 #: Rounds of comparing keys with one row of theirs at most, while pairs of the rows left would outnumber the keys.
 ROUNDS = 3
+#: Bytes that are hashed at once.
+BLOCK = 1 << 15
 ORDER = "struct(doc_id is null, doc_id, row)"
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -41,13 +43,30 @@ class Shingler:
     """Distinct hashes of a text's shingles, from prefix sums of a polynomial over its bytes."""
 
     def __init__(self):
-        self._grow(1 << 14)
+        self._grow(2 * BLOCK)
 
     def _grow(self, n: int) -> None:
         self.up, self.down = (np.multiply.accumulate(np.append(np.uint64(1), np.full(n - 1, base, np.uint64))) for base in (_BASE, _INVERSE))
 
     def words(self, text: str) -> np.ndarray:
+        """Hashes of a text's words, block by block: what is held besides them doesn't grow with the text."""
         raw = np.frombuffer(text.lower().encode("utf-8", "surrogatepass"), np.uint8)
+        parts, start = [np.zeros(0, np.uint64)], 0
+        while start < len(raw):
+            end = min(len(raw), start + BLOCK)
+            if end < len(raw):  # blocks end at a blank; a longer word is a block
+                blank = np.nonzero(_BLANK[raw[start:end]])[0]
+                at = start + int(blank[-1]) if len(blank) else None
+                while at is None and end < len(raw):
+                    blank = np.nonzero(_BLANK[raw[end : end + BLOCK]])[0]
+                    at = end + int(blank[0]) if len(blank) else None
+                    end = min(len(raw), end + BLOCK)
+                end = end if at is None else at + 1
+            parts.append(self._hashed(raw[start:end]))
+            start = end
+        return np.concatenate(parts)
+
+    def _hashed(self, raw: np.ndarray) -> np.ndarray:
         if len(raw) >= len(self.up):
             self._grow(2 * len(raw))
         ink = np.concatenate([[False], ~_BLANK[raw], [False]])
@@ -167,11 +186,13 @@ def superseded(rows: DataFrame, links: DataFrame) -> DataFrame:
 
 def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
     """(gone): the rows of (row, doc_id, text) that a kept row stands for; row numbers are distinct."""
+    spark = rows.sparkSession
     keys = keyed(rows, frequencies(rows), least_share)
     # most keys are one text's alone; what is written and compared are the others
     shared = written(keys.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1").select("key"), "near-shared")
-    left = written(keys.join(shared, "key", "left_semi"), "near-keys")
-    left = written(left.join(left.groupBy("row").agg(F.count(F.lit(1)).alias("links")), "row"), "near-linked")
+    found = written(keys.join(shared, "key", "left_semi"), "near-keys")
+    left = written(found.join(found.groupBy("row").agg(F.count(F.lit(1)).alias("links")), "row"), "near-linked")
+    discard(spark, shared, found)
     linear, gone = left.count(), []
     for _ in range(ROUNDS):
         # the row of most shared keys is the likeliest to be what the others were copied from
@@ -180,9 +201,12 @@ def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
         star = met(pivots, left, "a.row <> b.row", least_share, first=False)
         gone.append(superseded(rows, verified(rows, star, least_share)))
         # a pivot has met its whole key, so it leaves the key; rows that went leave all keys
-        left = left.join(gone[-1], F.col("row") == F.col("gone"), "left_anti").join(pivots.select("key", F.col("row").alias("pivot")), "key", "left").where("pivot is null or row <> pivot")
-        left = written(left.drop("pivot"), "near-left")
+        rest = left.join(gone[-1], F.col("row") == F.col("gone"), "left_anti").join(pivots.select("key", F.col("row").alias("pivot")), "key", "left").where("pivot is null or row <> pivot")
+        rest = written(rest.drop("pivot"), "near-left")
+        discard(spark, left, pivots)
+        left = rest
         if (left.groupBy("key").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0] or 0) <= linear:
             break
     gone.append(superseded(rows, verified(rows, met(left, left, "a.row < b.row", least_share, first=True), least_share)))
+    discard(spark, left)
     return reduce(DataFrame.union, gone)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import fresh, id_and_text, small_batches, widened, written
+from farcell.llm.common import discard, fresh, id_and_text, small_batches, widened, written
 from farcell.llm.graph import components
 from farcell.llm.near_copies import near_copies
 
@@ -203,6 +203,8 @@ def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int =
     kept = named.select(F.col("first.row").alias("kept"))
     gone = written(rows.join(kept, F.col("row") == F.col("kept"), "left_anti").select(F.col("row").alias("gone")), "gone")
     if least_share is not None:
-        left = marked.join(gone, F.col(row) == F.col("gone"), "left_anti")
-        gone = gone.union(near_copies(left.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), least_share))
+        # the rows left are read several times: they are written in place of all rows, which nothing reads any more
+        left = written(marked.join(gone, F.col(row) == F.col("gone"), "left_anti"), "left")
+        discard(docs.sparkSession, marked)
+        marked, gone = left, near_copies(left.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), least_share)
     return marked.join(gone, F.col(row) == F.col("gone"), "left_anti").drop(bits, row)

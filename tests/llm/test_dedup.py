@@ -156,3 +156,14 @@ def test_near_copies_against_all_pairs(spark):
     group = groups_of(range(len(texts)), near)
     assert len(gone) > 30 and not any(a not in gone and b not in gone for a, b in near)
     assert all(group[k] != k for k in gone) and all(group[k] not in gone for k in gone)
+
+
+def test_shingles_do_not_depend_on_blocks(monkeypatch):
+    from farcell.llm import near_copies as module
+
+    text = "Some words é and more " * 50 + "x" * 300 + " end  of\tit " + "y" * 90
+    want = module.Shingler()(text)
+    for size in (16, 50, 64):
+        monkeypatch.setattr(module, "BLOCK", size)
+        assert (module.Shingler()(text) == want).all() and len(module.Shingler()("")) == 0
+    assert len(want) == len({" ".join(text.lower().split()[k : k + 5]) for k in range(len(text.split()) - 4)})
