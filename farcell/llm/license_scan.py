@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from farcell.llm.common import id_and_text
+from farcell.llm.common import id_and_text, written
 
 GRAM = 3
 MAX_SHIFT = 3
@@ -119,7 +119,8 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     # the templates are a constant list, so they may be broadcast at any input size
     met = every.join(F.broadcast(templates(spark)), "hash")
     votes = met.groupBy("doc_id", "mark", "template", (F.col("place") - F.col("at")).alias("diagonal")).agg(F.collect_set("at").alias("ats"))
-    votes = votes.join(F.broadcast(facts(spark)), "template")
+    # phrases and notices both read the votes, which are few beside the texts: they are counted once
+    votes = written(votes.join(F.broadcast(facts(spark)), "template"), "license-votes")
     # diagonals of one text and template in order; a gap over MAX_SHIFT begins a new span
     by = Window.partitionBy("doc_id", "mark", "template").orderBy("diagonal")
     new = F.coalesce(F.col("diagonal") - F.lag("diagonal").over(by) > MAX_SHIFT, F.lit(True))
