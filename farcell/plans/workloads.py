@@ -237,6 +237,8 @@ def measured(spark, points, name: str, sites, page_rows: int = G.PAGE_ROWS, brut
         return answer, sum(touched.values())
 
     m.run(name, "progressive", len(sites), progressively)
+    # both ran for all sites together: means a query
+    m.rows = [(run, algo, n, cpu / n, round(pages / n), wall / n, rows) for run, algo, n, cpu, pages, wall, rows in m.rows]
     for i, x, y in sites[:brute]:
         m.run(name, "brute early", i, lambda: (W.mono_brute_early(p, (x, y)), leaves + leaves * leaves // 2))
     return m.frame()
