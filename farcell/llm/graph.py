@@ -19,11 +19,14 @@ def components(links: DataFrame, a: str = "a", b: str = "b", label: str = "links
         links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), f"{label}-0"
     )
 
-    def mark(df: DataFrame) -> tuple:
-        return tuple(df.agg(F.count(F.lit(1)), F.expr("bit_xor(xxhash64(u, v))")).first())
-
-    last, step = mark(edges), 0
-    while last[0]:
+    def stars(df: DataFrame) -> bool:
+        """Whether every node has one link upwards or some from below, and none both: further rounds change nothing."""
+        ends = df.select(F.col("u").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(df.select("v", F.lit(0), F.lit(1)))
+        seen = ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+        return seen.where("up > 1 or up + down > 1").isEmpty()
+
+    step = 0
+    while not stars(edges):
         step += 1
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -33,8 +36,4 @@ def components(links: DataFrame, a: str = "a", b: str = "b", label: str = "links
         small = large.join(least, "u")
         small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m").alias("v")))
         edges = written(small.where("u <> v").distinct(), f"{label}-{step}s")
-        now = mark(edges)
-        if now == last:
-            break
-        last = now
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).union(edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
