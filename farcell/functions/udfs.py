@@ -12,6 +12,7 @@ from pyspark.sql.types import ArrayType, BooleanType, LongType, StructField, Str
 from farcell.functions.exact import Pt, far_cell, hull_of, side_of
 
 POINT = StructType([StructField(n, LongType()) for n in ("pid", "x", "y")])
+OWNED = StructType([StructField(n, LongType()) for n in ("owner", "pid")])
 PLANE = StructType([StructField(n, LongType()) for n in ("owner", "a", "b", "c")])
 
 
@@ -63,8 +64,26 @@ class OwnedCells:
                 yield q.pid, a, b, c
 
 
+@F.udtf(returnType=OWNED)
+class BiOwned:
+    """SELECT * FROM bi_owned(TABLE(p), ring): the points of (pid, x, y) rows with the corner of a ring of (pid, x, y) structs that is furthest.
+
+    Give the ring as a literal or from a table of corners, not from hull_agg in the same statement. A point with a tie is given once for each of its corners; one without a place, or an empty or null ring, gives no rows.
+    """
+
+    def eval(self, row, ring):
+        x, y = row["x"], row["y"]
+        if ring and x is not None and y is not None:
+            far = [((x - c["x"]) ** 2 + (y - c["y"]) ** 2, c["pid"]) for c in ring]
+            most = max(far)[0]
+            for d, owner in far:
+                if d == most:
+                    yield owner, row["pid"]
+
+
 def register(spark: SparkSession) -> None:
     spark.udf.register("ring_contains", ring_contains)
     spark.udf.register("hull_agg", hull_agg)
     spark.udtf.register("hull_points", HullPoints)
     spark.udtf.register("owned_cells", OwnedCells)
+    spark.udtf.register("bi_owned", BiOwned)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -103,6 +103,48 @@ def kernel_hull(points: DataFrame, k: int | None = None, eps: float | None = Non
         k *= 2
 
 
+class DriverHull:
+    """The hull of points held on the driver, under inserts and deletes; at most `limit` points.
+
+    An insert inside the hull and a delete of a point that is no corner leave the corners as they are. Points outside wait
+    until the corners are asked for and are then merged with them alone; a deleted corner costs one pass over the points.
+    """
+
+    def __init__(self, points: Iterable[Pt] = (), limit: int = DRIVER_CORNERS):
+        self.limit, self._points, self._waiting = limit, {}, []
+        self._ring: list[Pt] | None = []
+        for p in points:
+            self.insert(p)
+
+    def insert(self, p: Pt) -> None:
+        """Adds a point; one with a pid that is there already moves."""
+        if p.pid in self._points:
+            self.delete(p.pid)
+        if len(self._points) >= self.limit:
+            raise HullTooLarge(f"over {self.limit} points")
+        self._points[p.pid] = p
+        if self._ring is not None:
+            self._waiting.append(p)
+
+    def delete(self, pid: int) -> None:
+        """Removes a point; an unknown pid changes nothing."""
+        if self._points.pop(pid, None) is None or self._ring is None:
+            return
+        if any(c.pid == pid for c in self._ring):
+            self._ring, self._waiting = None, []
+        else:
+            self._waiting = [p for p in self._waiting if p.pid != pid]
+
+    @property
+    def corners(self) -> list[Pt]:
+        if self._ring is None:
+            self._ring = hull_of(self._points.values())
+        elif self._waiting:
+            self._ring = hull_of([*self._ring, *self._waiting])
+        self._waiting = []
+        return self._ring
+
+
 def hull_frame(spark: SparkSession, ring: list[Pt]) -> DataFrame:
     return spark.createDataFrame([(i, p.pid, p.x, p.y) for i, p in enumerate(ring)], "seq int, pid long, x long, y long")
 

@@ -458,9 +458,32 @@ def apply_updates(pages: DataFrame, updates: DataFrame, index: Index | None = No
     return kept.union(placed.select("b.page_id", F.col("b.parent_id").alias("slab"), "pid", "x", "y"))
 
 
-def hull_apply(ring: list[Pt], points_after: DataFrame, inserts: list[Pt], deleted: set[int]) -> list[Pt]:
-    """The hull after a batch: inserts alone extend it; if a corner went, the points left are scanned once."""
-    if any(c.pid in deleted for c in ring):
-        return collect_hull(points_after)
-    return hull_of([*ring, *inserts])
+def open_runs(ring: list[Pt], deleted: set[int]) -> list[tuple[Pt, Pt]]:
+    """The corners before and after each run of neighbouring deleted corners; two corners or more must be left."""
+    n = len(ring)
+    starts = [k for k in range(n) if ring[k - 1].pid not in deleted and ring[k].pid in deleted]
+    ends = (next(j for j in range(k, k + n) if ring[j % n].pid not in deleted) for k in starts)
+    return [(ring[k - 1], ring[j % n]) for k, j in zip(starts, ends)]
 
+
+def hull_apply(ring: list[Pt], points_after: DataFrame | None, inserts: list[Pt], deleted: set[int], index: Index | None = None) -> list[Pt]:
+    """The hull after a batch: inserts extend it; neighbouring deleted corners are one run, and a run is closed from the points beyond its ends.
+
+    One scan serves all runs, and only points beyond them leave the scan. points_after are the points after the batch; with an
+    index (of the points before it) instead, only pages whose boxes reach beyond a run are read. `deleted` are the pids that
+    are gone from their old places, moved ones included; their new places are inserts. A twin of a deleted corner lies
+    beyond its run and takes its place.
+    """
+    left = [c for c in ring if c.pid not in deleted]
+    if len(left) == len(ring):
+        return hull_of([*ring, *inserts])
+    runs = open_runs(ring, deleted) if len(left) > 1 else []
+    if index is not None:
+        ids = [i for i, b in index.boxes.items() if not runs or any(box_offsets(a, b_, -1, b)[1] > 0 for a, b_ in runs)]
+        points_after = index.read(ids).where(~F.col("pid").isin(sorted(deleted))) if ids else None
+    if points_after is None:
+        return hull_of([*left, *inserts])
+    if runs:
+        beyond = [F.lit(b.x - a.x) * (F.col("y") - a.y) - F.lit(b.y - a.y) * (F.col("x") - a.x) < 0 for a, b in runs]
+        points_after = points_after.where(reduce(or_, beyond))
+    return hull_of([*left, *inserts, *collect_hull(points_after)])

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -493,10 +494,22 @@ def hull_apply_batch(spark, sf):
     after = G.apply_updates(G.pack(p), updates)
     inserted = H.collect_hull(updates.where("op = 'insert'"))
     ring = H.collect_hull(p)
-    gone = {r.pid for r in updates.where("op = 'delete'").where(F.col("pid").isin([c.pid for c in ring])).select("pid").collect()}
+    gone = {r.pid for r in updates.where(F.col("pid").isin([c.pid for c in ring])).select("pid").collect()}
     return _corners(spark, G.hull_apply(ring, after, inserted, gone))
 
 
+_SHORN = f"SELECT t.* FROM ({CUST}) t WHERE pid NOT IN (SELECT pid FROM (SELECT pid, row_number() OVER (ORDER BY atan2(y - 50000, x - 50000), pid) AS k, count(*) OVER () AS n FROM {O.hull(CUST)} h) u WHERE 2 * k <= n)"
+
+
+@register(f"SELECT pid, x, y FROM {O.hull(_SHORN)} t")
+def hull_apply_runs(spark, sf):
+    """Half of the corners, neighbours by angle, go in one batch: a run that the pages beyond it close."""
+    p = load_points(spark, sf, "PT_CUST")
+    ring = H.collect_hull(p)
+    turned = sorted(ring, key=lambda c: (math.atan2(c.y - 50_000, c.x - 50_000), c.pid))
+    return _corners(spark, G.hull_apply(ring, None, [], {c.pid for c in turned[: len(turned) // 2]}, G.index_of(G.pack(p))))
+
+
 # ---- two colours ----
 
 BI = O.bi(ORDERS, SUPP)
@@ -683,6 +696,11 @@ def _vectors(dims: int, duck: bool) -> str:
 
 
 def _metric_sql(metric: str, dims: int = 8) -> str:
+    if metric == "cosine":
+        dot = lambda a, b: f"list_sum(list_transform(generate_series(1, {dims}), lambda i: ({a}[i] - 50000) * ({b}[i] - 50000)))::DOUBLE"
+        sizes = "(sqrt(p.n) * sqrt(g.n))"
+        d = f"CASE WHEN {sizes} > 0 THEN 1.0::DOUBLE - {dot('p.v', 'g.v')} / {sizes} ELSE 1.0::DOUBLE END"
+        return f"WITH p AS (SELECT pid, v, {dot('v', 'v')} AS n FROM ({_vectors(dims, True)}) t), g AS (SELECT * FROM p), f AS (SELECT p.pid, g.pid AS owner, row_number() OVER (PARTITION BY p.pid ORDER BY {d} DESC, g.pid) AS k FROM p, g) SELECT pid, owner FROM f WHERE k = 1"
     gap = "lambda i: abs(p.v[i] - g.v[i])" if metric != "l2" else "lambda i: (p.v[i] - g.v[i]) * (p.v[i] - g.v[i])"
     d = f"{'list_max' if metric == 'linf' else 'list_sum'}(list_transform(generate_series(1, {dims}), {gap}))"
     return f"WITH p AS ({_vectors(dims, True)}), g AS (SELECT * FROM p), f AS (SELECT p.pid, g.pid AS owner, row_number() OVER (PARTITION BY p.pid ORDER BY {d} DESC, g.pid) AS k FROM p, g) SELECT pid, owner FROM f WHERE k = 1"
@@ -698,6 +716,13 @@ register(_metric_sql("l1"), "owned_l1")(lambda spark, sf: _metric(spark, sf, "l1
 register(_metric_sql("linf"), "owned_linf")(lambda spark, sf: _metric(spark, sf, "linf"))
 
 
+@register(_metric_sql("cosine"))
+def owned_cosine(spark, sf):
+    """The angle metric: vectors about the middle of their range."""
+    v = run_sql(spark, sf, _vectors(8, False)).select("pid", F.transform("v", lambda e: e - 50_000).alias("v"))
+    return W.owned_metric(v, v, "cosine")
+
+
 @register(O.mono(points_sql("PT_EMB"), SITES[:3]))
 def owned_subspace(spark, sf):
     """Any two columns or dimensions are a plane."""

@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 
 from farcell.functions.columns import in_cell
 from farcell.functions.exact import FarCell, Pt, hull_of
-from farcell.operators.hull import collect_hull
+from farcell.operators.hull import collect_hull, points_frame
 from farcell.operators.owned import assign_owner
+from farcell.operators.pages import hull_apply
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -26,28 +27,38 @@ def event_stream(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files).parquet(path)
 
 
+CORNERS = "pid long, x long, y long"
+LOG = "pid long, seq long, op string, x long, y long, v long"
+
+
 class HullState:
-    """The live hull as numbered versions in a folder; a batch that is run again writes the same version."""
+    """The live hull as numbered versions in a folder, the last two of which are kept; a batch that is run again writes the same version."""
 
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path
 
+    def _folder(self, name: str):
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}")
+        return path, path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+
+    def versions(self) -> list[int]:
+        """The versions that have been written to their end."""
+        pattern, fs = self._folder("v=*/_SUCCESS")
+        return sorted(int(f.getPath().getParent().getName()[2:]) for f in fs.globStatus(pattern) or ())
+
     def read(self, version: int | None = None) -> tuple[int, list[Pt]]:
-        try:
-            rows = self.spark.read.schema("version long, pid long, x long, y long").parquet(f"{self.path}/v=*").collect()
-        except Exception as e:  # nothing written yet
-            if "PATH_NOT_FOUND" not in str(e):
-                raise
-            rows = []
-        found = {r.version for r in rows if version is None or r.version <= version}
+        """The last version, or the last one up to a given one; (-1, no corners) if there is none. One version alone is read."""
+        found = [v for v in self.versions() if version is None or v <= version]
         if not found:
             return -1, []
-        top = max(found)
-        return top, hull_of([Pt(r.x, r.y, r.pid) for r in rows if r.version == top])
+        rows = self.spark.read.schema(CORNERS).parquet(f"{self.path}/v={found[-1]}").collect()
+        return found[-1], hull_of([Pt(r.x, r.y, r.pid) for r in rows])
 
     def write(self, version: int, ring: list[Pt]) -> None:
-        frame = self.spark.createDataFrame([(version, p.pid, p.x, p.y) for p in ring], "version long, pid long, x long, y long")
-        frame.coalesce(1).write.mode("overwrite").parquet(f"{self.path}/v={version}")
+        points_frame(self.spark, ring).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/v={version}")
+        for old in self.versions()[:-2]:
+            path, fs = self._folder(f"v={old}")
+            fs.delete(path, True)
 
 
 def stream_hull(points: DataFrame, state_path: str, checkpoint: str, on_batch: Callable[[int, list[Pt]], None] | None = None):
@@ -65,6 +76,51 @@ def stream_hull(points: DataFrame, state_path: str, checkpoint: str, on_batch: C
     return points.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def net_of(updates: DataFrame) -> DataFrame:
+    """(pid, seq, op, x, y): the last of each pid's updates by seq."""
+    last = updates.groupBy("pid").agg(F.max(F.struct("seq", "op", "x", "y")).alias("u"))
+    return last.select("pid", "u.seq", "u.op", "u.x", "u.y")
+
+
+def points_after(spark: SparkSession, state_path: str, version: int, base: DataFrame | None = None) -> DataFrame:
+    """(pid, x, y): the points after a batch, from the net updates of all batches up to it over the base."""
+    log = spark.read.schema(LOG).parquet(f"{state_path}/log").where(F.col("v") <= version)
+    last = log.groupBy("pid").agg(F.max(F.struct("v", "op", "x", "y")).alias("u"))
+    live = last.where("u.op = 'insert'").select("pid", "u.x", "u.y")
+    if base is None:
+        return live
+    return base.select("pid", "x", "y").join(last.select("pid"), "pid", "left_anti").unionByName(live)
+
+
+def stream_updates(updates: DataFrame, state_path: str, checkpoint: str, base: DataFrame | None = None, on_batch: Callable[[int, list[Pt]], None] | None = None):
+    """Live hull of points under (seq, op, pid, x, y) updates, op 'insert' or 'delete'; an insert of a known pid moves it.
+
+    Within a batch the last update of a pid by seq counts, and later batches go before earlier ones. Each batch's net
+    updates are kept as a table of their own, so a batch that is run again writes the same tables and ends with the same
+    hull. Inserts are reduced to their own corners where they are. Only when a corner went or moved are the points that
+    are left scanned, once, for those beyond the runs of corners that went. Rows without a pid, or inserts without a place, are left out.
+    """
+    spark = updates.sparkSession
+    state = HullState(spark, state_path)
+
+    def step(batch: DataFrame, batch_id: int) -> None:
+        told = batch.where("pid is not null and (op = 'delete' or op = 'insert' and x is not null and y is not null)")
+        folder = f"{state_path}/log/v={batch_id}"
+        net_of(told).write.mode("overwrite").parquet(folder)
+        net = spark.read.schema(LOG).parquet(folder)
+        version, ring = state.read(batch_id - 1)
+        if version < 0 and base is not None:
+            ring = collect_hull(base)
+        gone = {r.pid for r in net.join(F.broadcast(points_frame(spark, ring).select("pid")), "pid", "left_semi").select("pid").collect()}
+        after = points_after(spark, state_path, batch_id, base) if gone else None
+        ring = hull_apply(ring, after, collect_hull(net.where("op = 'insert'")), gone)
+        state.write(batch_id, ring)
+        if on_batch:
+            on_batch(batch_id, ring)
+
+    return updates.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def stream_owned(points: DataFrame, cell: FarCell) -> DataFrame:
     """A standing query: a stateless filter while the hull, and so the cell, stays."""
     return points.where(in_cell(cell)).select("pid", "x", "y")

@@ -3,7 +3,11 @@
 import math
 import random
 
+from hypothesis import given, settings
+from hypothesis import strategies as st
+
 from farcell.functions.exact import Pt, box_distances, box_may_cut, box_may_meet, box_offsets, circle_samples, d2, edge_error, far_cell, half_plane, hull_of, offset, side_of, size_for, turn
+from farcell.operators.hull import DriverHull
 
 
 def cloud(n, side, seed):
@@ -101,3 +105,19 @@ def test_kernel_error_follows_the_circle_bound():
         errors.append(edge_error(outer, inner) / 50_000)
         assert abs(errors[-1] - (1 - math.cos(math.pi / k))) < 0.002
     assert errors == sorted(errors, reverse=True) and errors[1] < 0.0135 and size_for(0.01) == 23
+
+
+@settings(deadline=None)
+@given(st.lists(st.tuples(st.booleans(), st.integers(0, 12), st.integers(-4, 4), st.integers(-4, 4)), max_size=40), st.integers(1, 5))
+def test_driver_hull_follows_every_update(updates, every):
+    live, rows = DriverHull(), {}
+    for k, (insert, pid, x, y) in enumerate(updates):
+        if insert:
+            live.insert(Pt(x, y, pid))
+            rows[pid] = Pt(x, y, pid)
+        else:
+            live.delete(pid)
+            rows.pop(pid, None)
+        if k % every == 0:
+            assert live.corners == hull_of(rows.values())
+    assert live.corners == hull_of(rows.values())

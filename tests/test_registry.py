@@ -6,7 +6,7 @@ import pytest
 from farcell.plans import catalog
 from farcell.sources.points import TABLES
 
-KEYS = ("furthest_neighbor", "cell_constraints", "point_in_hull", "pack_pages", "page_directory", "cell_range_query", "cell_count", "apply_updates", "mono_hull_cell", "mono_batch", "mono_by_group", "hull", "kernel_hull", "delta_delete_corner", "far_vertex_pruned", "bi_cell", "bi_census", "rated_census", "owned_dd", "bi_batch", "census_rollup", "join_asof", "join_interval", "win_session", "fn_json", "io_pages_bi", "w_ratio_area", "mono_hull_cell_approx", "mono_policy_progressive", "mono_policy_kernel", "bi_policy_scan", "bi_cell_equals_full", "delete_each_corner", "progressive_bounded", "kernel_sizes", "w_approx", "w_bi_area")
+KEYS = ("furthest_neighbor", "cell_constraints", "point_in_hull", "pack_pages", "page_directory", "cell_range_query", "cell_count", "apply_updates", "mono_hull_cell", "mono_batch", "mono_by_group", "hull", "kernel_hull", "delta_delete_corner", "far_vertex_pruned", "bi_cell", "bi_census", "rated_census", "owned_dd", "bi_batch", "census_rollup", "join_asof", "join_interval", "win_session", "fn_json", "io_pages_bi", "w_ratio_area", "mono_hull_cell_approx", "mono_policy_progressive", "mono_policy_kernel", "bi_policy_scan", "bi_cell_equals_full", "delete_each_corner", "progressive_bounded", "kernel_sizes", "w_approx", "w_bi_area", "owned_cosine", "hull_apply_batch", "hull_apply_runs")
 
 
 @pytest.fixture(scope="module")

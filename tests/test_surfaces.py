@@ -23,6 +23,9 @@ def test_functions_in_sql(spark, sf):
     owned = spark.sql("SELECT owner, pid FROM p, (SELECT owner, collect_list(struct(a, b, c)) AS cons FROM owned_cells(TABLE(g) WITH SINGLE PARTITION) GROUP BY owner) WHERE forall(cons, k -> k.a * x + k.b * y <= k.c)")
     counts = {r.qid: r.n_owned for r in W.census(p, g).collect() if r.n_owned}
     assert {r.owner: r["count"] for r in owned.groupBy("owner").count().collect()} == counts
+    H.points_frame(spark, H.collect_hull(g)).createOrReplaceTempView("corners")
+    direct = spark.sql("SELECT owner, count(*) AS n FROM bi_owned(TABLE(p), (SELECT collect_list(struct(pid, x, y)) FROM corners)) GROUP BY owner")
+    assert {r.owner: r.n for r in direct.collect()} == counts
 
 
 def test_page_source_filters(spark, sf, tmp_path):
