@@ -33,3 +33,17 @@ def differs(spark, sf, tmp_path):
 def test_sessions_end_at_the_very_gap_and_keep_rows_of_no_time(differs):
     differs("win_session", events="""SELECT * REPLACE (CASE WHEN event_id % 50 = 7 THEN NULL ELSE TIMESTAMP '2023-12-30 00:00:00.25' + to_days((event_id % 9)::INTEGER) + to_milliseconds(event_id % 3) END AS ts) FROM {t}
 QUALIFY row_number() OVER (PARTITION BY user_id, event_id % 9 ORDER BY event_id) = 1""")
+
+
+def test_a_corner_nearly_on_an_edge_has_a_cell_far_outside(differs):
+    # the lattice places (2, 0), (1, 4166), (0, 8333) of one side: the circle through them has a radius of some 10^10
+    differs("far_diagram", supplier="""SELECT s_suppkey, s_name, CASE s_suppkey % 4 WHEN 0 THEN -999.78 WHEN 1 THEN -999.89 WHEN 2 THEN -1000.0 ELSE 10000.0 END AS s_acctbal,
+CASE s_suppkey % 4 WHEN 3 THEN 12 ELSE s_suppkey % 4 END::INTEGER AS s_nationkey FROM {t}""")
+
+
+def test_every_corner_of_a_flat_hull_owns_something(spark):
+    from farcell.operators.owned import far_diagram
+
+    places = [(1, 0, 0), (2, 100_000, 0), (3, 50_000, -1), (4, 50_000, 100_000)]
+    rows = {r.owner: r for r in far_diagram(spark.createDataFrame(places, "pid long, x long, y long")).collect()}
+    assert set(rows) == {1, 2, 3, 4} and rows[3].y0 > 1_000_000_000
