@@ -47,3 +47,11 @@ def test_every_corner_of_a_flat_hull_owns_something(spark):
     places = [(1, 0, 0), (2, 100_000, 0), (3, 50_000, -1), (4, 50_000, 100_000)]
     rows = {r.owner: r for r in far_diagram(spark.createDataFrame(places, "pid long, x long, y long")).collect()}
     assert set(rows) == {1, 2, 3, 4} and rows[3].y0 > 1_000_000_000
+
+
+@pytest.mark.parametrize("key", ("pack_pages", "page_directory", "cell_range_query", "cell_count"))
+def test_exact_ranks_of_sets_over_one_task(differs, monkeypatch, key):
+    from farcell.operators import pages
+
+    monkeypatch.setattr(pages, "RANK_ROWS", 100)
+    differs(key, orders="SELECT * REPLACE (CASE WHEN o_orderkey % 3 = 0 THEN 1000.0 ELSE o_totalprice END AS o_totalprice) FROM {t}")
