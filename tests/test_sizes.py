@@ -55,3 +55,46 @@ def test_exact_ranks_of_sets_over_one_task(differs, monkeypatch, key):
 
     monkeypatch.setattr(pages, "RANK_ROWS", 100)
     differs(key, orders="SELECT * REPLACE (CASE WHEN o_orderkey % 3 = 0 THEN 1000.0 ELSE o_totalprice END AS o_totalprice) FROM {t}")
+
+
+# three copies of each place, so that ties and twins are met
+COPIES = {
+    "customer": "SELECT t.* REPLACE (c_custkey + i * 1000 AS c_custkey) FROM {t} t, (SELECT unnest([0, 1, 2]) AS i) c",
+    "supplier": "SELECT t.* REPLACE (s_suppkey + i * 100 AS s_suppkey) FROM {t} t, (SELECT unnest([0, 1, 2]) AS i) c",
+}
+PAIRED = ("furthest_neighbor", "mono_brute", "mono_brute_early", "bi_brute", "bi_brute_disk", "owners_are_corners", "join_lateral_furthest", "win_rank", "win_ties", "sql_bi_owned", "early_stop_work")
+
+
+@pytest.mark.parametrize("key", PAIRED)
+def test_pairs_with_ends_of_lines_alone_on_copies(differs, key):
+    differs(key, **COPIES)
+
+
+def test_rivals_are_the_ends_of_their_lines(spark):
+    from farcell.operators import owned
+
+    grid = spark.range(10_000).selectExpr("id AS pid", "id div 10 AS x", "id % 10 AS y")
+    assert owned._rival_places(grid).count() == 20
+
+
+@pytest.mark.parametrize("key", ("owned_dd", "owned_l1", "owned_linf", "owned_cosine"))
+def test_metrics_on_copies_in_several_parts(differs, monkeypatch, key):
+    from farcell.operators import owned
+
+    monkeypatch.setattr(owned, "BROADCAST_ROWS", 400)
+    monkeypatch.setattr(owned, "PAIRS", 100_000)
+    differs(key, embeddings="SELECT t.* REPLACE (vec_id + i * 100000 AS vec_id) FROM {t} t, (SELECT unnest([0, 1]) AS i) c")
+
+
+@pytest.mark.parametrize("key", ("w_approx", "w_mono_map"))
+def test_ids_of_lineitem_beyond_64_bits(spark, sf, tmp_path, key):
+    """The SQL's own ids overflow there, so it is run on the small keys: neither counts nor shares depend on them."""
+    con = duckdb.connect()
+    for t in TABLES:
+        source = f"SELECT * FROM '{sf}/{t}.parquet'"
+        con.execute(f"CREATE VIEW {t} AS {source}")
+        if t == "lineitem":
+            source = f"SELECT * REPLACE (l_orderkey + 3000000 AS l_orderkey) FROM ({source})"
+        con.execute(f"COPY ({source}) TO '{tmp_path}/{t}.parquet' (FORMAT parquet)")
+    df = catalog.queries()[key](spark, str(tmp_path))
+    assert sorted(str(list(r)) for r in df.select(*sorted(df.columns)).collect()) == rows_of(con, catalog.oracle_sql()[key])
