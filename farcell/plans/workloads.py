@@ -37,6 +37,8 @@ SELECT q.qid, count(m.pid) AS n_owned FROM q LEFT JOIN m ON {O.d2('m', 'q')} >=
 
 
 def _owned_counts(spark, p, sites):
+    # places alone decide; ids of lineitem pass 64 bits on large tables and are not made
+    p = p.select(F.lit(0).cast("long").alias("pid"), "x", "y")
     found = W.mono_batch(p, sites_frame(spark, sites), H.collect_hull(p)).groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
     q = sites_frame(spark, sites).select(F.col("pid").alias("qid"))
     return q.join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_owned"))
@@ -150,7 +152,9 @@ def w_approx(spark, sf):
         for k, kernel in kernels.items():
             ask(k, q, min(kernel, key=lambda p: ((p.x - q.x) ** 2 + (p.y - q.y) ** 2, p.pid)), kernel)
     names = spark.createDataFrame(asked, "qid long, k int, corner long")
-    met = W.box_join(load_points(spark, sf, "PT_MAP"), spark.createDataFrame(rows, W.CELLS)).join(F.broadcast(names), "qid")
+    # a number for each row stands for its id, which of lineitem passes 64 bits on large tables
+    points = load_points(spark, sf, "PT_MAP").select(F.monotonically_increasing_id().alias("pid"), "x", "y")
+    met = W.box_join(points, spark.createDataFrame(rows, W.CELLS)).join(F.broadcast(names), "qid")
     # of each point and corner: whether the exact cell holds it, and which kernels' cells do
     held = met.groupBy("pid", "corner").agg(F.collect_set("k").alias("ks"))
     every = held.select("ks", F.explode(F.array(*map(F.lit, _KERNELS))).alias("k")).select("k", F.array_contains("ks", 0).alias("e"), F.expr("array_contains(ks, k)").alias("a"))
@@ -213,10 +217,16 @@ def early_stop(p, q):
     from pyspark.sql import Window
 
     from farcell.functions.columns import d2
+    from farcell.operators.owned import bounded
 
-    r = p.select(F.col("x").alias("rx"), F.col("y").alias("ry"), F.row_number().over(Window.orderBy("pid")).alias("k"))
+    # a rival between earlier ones of its line of equal y is further only where one of these is: each line's new ends are enough
+    earlier = Window.partitionBy("y").orderBy("pid").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = p.select("pid", "x", "y", F.row_number().over(Window.orderBy("pid")).alias("k"))
+    new = ranked.select("x", "y", "k", F.min("x").over(earlier).alias("low"), F.max("x").over(earlier).alias("high")).where("low IS NULL OR x < low OR x > high")
+    r = new.select(F.col("x").alias("rx"), F.col("y").alias("ry"), "k")
     further = d2(F.col("x"), F.col("y"), F.col("rx"), F.col("ry")) > d2(F.col("x"), F.col("y"), F.lit(q[0]), F.lit(q[1]))
-    return p.crossJoin(F.broadcast(r)).groupBy("pid").agg(F.coalesce(F.min(F.when(further, F.col("k"))), F.max("k")).cast("long").alias("examined"))
+    first = p.crossJoin(bounded(r)).groupBy("pid").agg(F.min(F.when(further, F.col("k"))).alias("k"))
+    return first.select("pid", F.coalesce("k", F.lit(p.count())).cast("long").alias("examined"))
 
 
 def measured(spark, points, name: str, sites, page_rows: int = G.PAGE_ROWS, brute: int = 0):
