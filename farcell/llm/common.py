@@ -65,6 +65,12 @@ def discard(spark: SparkSession, *tables: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def free_shuffles(spark: SparkSession) -> None:
+    """Has Spark delete the shuffle files of queries that are done. It does so when the driver's collector finds their plans
+    unreachable, which a driver of much free memory may not come to for the whole run; what is in use stays."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def fresh(df: DataFrame, wish: str) -> str:
     """A column name that df does not have (names compare without case)."""
     have, name = {c.lower() for c in df.columns}, wish

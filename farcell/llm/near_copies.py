@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import discard, written
+from farcell.llm.common import discard, free_shuffles, written
 from farcell.llm.graph import components
 
 LEAST_SHARE = 0.8
@@ -164,10 +164,12 @@ def verified(rows: DataFrame, pairs: DataFrame, least_share: float) -> DataFrame
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.list_(pa.int64()))], names=["row", "own"])
 
     pairs = written(pairs, "near-pairs")
+    free_shuffles(rows.sparkSession)
     if pairs.isEmpty():
         return pairs
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("row")).distinct()
     sets = written(rows.join(wanted, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, own array<long>"), "near-sets")
+    free_shuffles(rows.sparkSession)
     sizes = sets.select("row", F.size("own").alias("n"))
     a, b = (sizes.select(F.col("row").alias(k), F.col("n").alias(f"n_{k}")) for k in "ab")
     # a pair of too different sizes can't reach the share
@@ -193,6 +195,7 @@ def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
     found = written(keys.join(shared, "key", "left_semi"), "near-keys")
     left = written(found.join(found.groupBy("row").agg(F.count(F.lit(1)).alias("links")), "row"), "near-linked")
     discard(spark, shared, found)
+    free_shuffles(spark)
     linear, gone = left.count(), []
     for _ in range(ROUNDS):
         # the row of most shared keys is the likeliest to be what the others were copied from
@@ -205,6 +208,7 @@ def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
         rest = written(rest.drop("pivot"), "near-left")
         discard(spark, left, pivots)
         left = rest
+        free_shuffles(spark)
         if (left.groupBy("key").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0] or 0) <= linear:
             break
     gone.append(superseded(rows, verified(rows, met(left, left, "a.row < b.row", least_share, first=True), least_share)))
