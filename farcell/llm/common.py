@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import sys
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -71,6 +76,104 @@ def free_shuffles(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def filesystem(path: str):
+    """(file system, path in it) for a folder that tasks read and write themselves."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (fs.LocalFileSystem(), path)
+
+
+#: Row numbers of monotonically_increasing_id have their part of the table above this bit.
+PART_BITS = 33
+
+
+def saved_rows(numbers: DataFrame, label: str) -> str:
+    """A new folder with the row numbers of a frame's one column, a sorted file for each part of the table that they number.
+
+    A task that reads texts looks up its own part's file (RowFiles), so choosing rows moves row numbers, never texts.
+    """
+    path = scratch(numbers.sparkSession, label)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        fs, root = filesystem(path)
+        fs.create_dir(root, recursive=True)
+
+        def save(part: int, found: list[np.ndarray]) -> None:
+            own = f"{root}/_{part}-{uuid.uuid4().hex}"
+            with fs.open_output_stream(own) as out:
+                for rows in found:
+                    out.write(rows.astype("<i8").tobytes())
+            fs.move(own, f"{root}/{part}")  # a repeated task replaces the file whole
+
+        last, held = None, []
+        for batch in batches:  # ascending, so a part's rows follow one another
+            rows = batch.column(0).to_numpy()
+            for own in np.split(rows, np.nonzero(np.diff(rows >> PART_BITS))[0] + 1):
+                if len(own):
+                    if last is not None and int(own[0]) >> PART_BITS != last:
+                        save(last, held)
+                        held = []
+                    last = int(own[0]) >> PART_BITS
+                    held.append(own)
+            yield pa.RecordBatch.from_pydict({"n": pa.array([len(rows)], pa.int64())})
+        if held:
+            save(last, held)
+
+    rows = numbers.toDF("row").where("row is not null").repartition(F.shiftright("row", PART_BITS)).sortWithinPartitions("row")
+    rows.mapInArrow(run, "n long").agg(F.sum("n")).collect()
+    return path
+
+
+class RowFiles:
+    """Looks rows up in a folder of saved_rows; it holds one part's numbers at a time."""
+
+    def __init__(self, path: str):
+        self.fs, self.root = filesystem(path)
+        self.part, self.rows = None, np.zeros(0, np.int64)
+
+    def _of(self, part: int) -> np.ndarray:
+        if part != self.part:
+            name = f"{self.root}/{part}"
+            self.part, self.rows = part, np.zeros(0, np.int64)
+            if self.fs.get_file_info(name).is_file:
+                with self.fs.open_input_stream(name) as f:
+                    self.rows = np.frombuffer(f.read(), "<i8")
+        return self.rows
+
+    def has(self, rows: np.ndarray) -> np.ndarray:
+        """Whether each row number is a saved one."""
+        parts, out = rows >> PART_BITS, np.zeros(len(rows), bool)
+        for part in np.unique(parts):
+            at, own = np.nonzero(parts == part)[0], self._of(int(part))
+            if len(own):
+                place = np.minimum(np.searchsorted(own, rows[at]), len(own) - 1)
+                out[at] = own[place] == rows[at]
+        return out
+
+
+def without_rows(df: DataFrame, saved: str, row: str) -> DataFrame:
+    """df without the rows whose number (column row) is saved."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tidy()
+        files = RowFiles(saved)
+        for batch in batches:
+            yield batch.filter(pa.array(~files.has(batch.column(batch.schema.get_field_index(row)).to_numpy())))
+
+    return small_batches(df).mapInArrow(run, df.schema)
+
+
+def tidy() -> None:
+    """Gives back what tasks of other operators left in this Python worker: Spark keeps workers, and so their caches and free lists."""
+    if encode := sys.modules.get("farcell.llm.encode"):
+        encode.forget()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # only the GNU library has it
+        pass
+
+
 def fresh(df: DataFrame, wish: str) -> str:
     """A column name that df does not have (names compare without case)."""
     have, name = {c.lower() for c in df.columns}, wish

@@ -102,3 +102,8 @@ def encoder(vocabulary: str) -> Encoder:
     if vocabulary not in _ENCODERS:
         _ENCODERS[vocabulary] = Encoder(vocabulary)
     return _ENCODERS[vocabulary]
+
+
+def forget() -> None:
+    """Drops this worker's encoders and what they keep."""
+    _ENCODERS.clear()

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import fresh, small_batches, widened
+from farcell.llm.common import fresh, small_batches, tidy, widened
 
 #: Documents that a model is fitted on, about.
 TRAIN_ROWS = 1000
@@ -163,6 +163,7 @@ def predicted(docs: DataFrame, model: Hierarchy, text_col: str = "text", lang_na
     """docs, all columns, and the predicted language and its score."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tidy()
         for batch in batches:
             texts = batch.column(batch.schema.get_field_index(text_col)).to_pylist()
             found = [model.predict(t) for t in texts]

@@ -3,7 +3,9 @@
 Candidates come from prefix filtering, which is exact: two shingle sets with a share of least_share or more have one of
 the first n - ceil(least_share * n) + 1 shingles in common, in any order that is one for all texts. The order takes the
 shingles that are rare in the whole table first (by a count of fixed size over all texts), so a passage that many texts
-share gives no candidates unless it is nearly all of them. Candidates are verified on the whole texts' shingle sets.
+share gives no candidates unless it is nearly all of them. Candidates are first held against parity sketches: as many bits as sets of
+these sizes may differ in are a lower bound of their difference, so no near pair goes. Those left are verified on the whole texts' shingle sets.
+Texts are read where they lie: rows that a pass needs or leaves out are looked up in files by part (saved_rows), so no text is shuffled.
 First every row of a key is compared with the key's row of most shared keys, and groups that this finds keep one row, again while the
 rows left would make more pairs than there are keys; then all pairs of the rows that are left. So no two kept rows are near copies, every row that goes is tied to a kept one by near
 copies, and a large group of near copies costs pairs in proportion to its rows.
@@ -21,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import discard, free_shuffles, written
+from farcell.llm.common import RowFiles, discard, free_shuffles, saved_rows, small_batches, tidy, written
 from farcell.llm.graph import components
 
 LEAST_SHARE = 0.8
@@ -95,14 +97,27 @@ def _counter(hashes: np.ndarray) -> np.ndarray:
     return (hashes >> np.uint64(40)).astype(np.int64) & (COUNTERS - 1)
 
 
-def frequencies(rows: DataFrame) -> np.ndarray:
+def chosen(batches: Iterator[pa.RecordBatch], without: str | None = None, only: str | None = None) -> Iterator[pa.RecordBatch]:
+    """Batches of (row, text) of the rows that aren't saved in `without`, or that are in `only`."""
+    tidy()
+    skip, take = RowFiles(without) if without else None, RowFiles(only) if only else None
+    for batch in batches:
+        keep = np.ones(batch.num_rows, bool)
+        if skip:
+            keep &= ~skip.has(batch.column(0).to_numpy())
+        if take:
+            keep &= take.has(batch.column(0).to_numpy())
+        yield batch if keep.all() else batch.filter(pa.array(keep))
+
+
+def frequencies(rows: DataFrame, without: str | None = None) -> np.ndarray:
     """How many (text, shingle) pairs fall on each counter, over all texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, total = Shingler(), np.zeros(COUNTERS, np.int64)
-        for batch in batches:
+        for batch in chosen(batches, without):
             waiting, size = [], 0
-            for t in batch.column(0):
+            for t in batch.column(1):
                 waiting.append(_counter(shingles(t.as_py())))
                 size += len(waiting[-1])
                 if size > COUNTERS:
@@ -113,7 +128,7 @@ def frequencies(rows: DataFrame) -> np.ndarray:
         at = np.nonzero(total)[0]
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["counter", "n"])
 
-    table = rows.select("text").mapInArrow(run, "counter int, n long").groupBy("counter").agg(F.sum("n").alias("n")).toArrow()
+    table = small_batches(rows).select("row", "text").mapInArrow(run, "counter int, n long").groupBy("counter").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(COUNTERS, np.int64)
     out[table.column(0).to_numpy()] = table.column(1).to_numpy()
     return out
@@ -124,14 +139,14 @@ def prefix_length(n: int, least_share: float) -> int:
     return n - int(np.ceil(least_share * n - 1e-9)) + 1
 
 
-def keyed(rows: DataFrame, common: np.ndarray, least_share: float = LEAST_SHARE) -> DataFrame:
+def keyed(rows: DataFrame, common: np.ndarray, least_share: float = LEAST_SHARE, without: str | None = None) -> DataFrame:
     """(row, n, at, key): the rarest shingles of every row with words, as many as the share needs; at is their place among the n."""
     rank = np.empty(COUNTERS, np.uint32)
     rank[np.argsort(common, kind="stable")] = np.arange(COUNTERS, dtype=np.uint32)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles = Shingler()
-        for batch in batches:
+        for batch in chosen(batches, without):
             found, sizes = [], []
             for t in batch.column(1):
                 h = shingles(t.as_py())
@@ -154,29 +169,79 @@ def met(a: DataFrame, b: DataFrame, condition: str, least_share: float, first: b
     return a.alias("a").join(b.alias("b"), F.expr(f"a.key = b.key and {condition} and {able}")).select(F.col("a.row").alias("a"), F.col("b.row").alias("b")).distinct()
 
 
-def verified(rows: DataFrame, pairs: DataFrame, least_share: float) -> DataFrame:
-    """The pairs (a, b) of row numbers whose texts share enough shingles."""
+def sketch(hashes: np.ndarray) -> bytes:
+    """A bit for the parity of the hashes that fall on it; two bits a hash or more, a power of two. Halves laid on each other give the sketch of half the size."""
+    bits = max(64, 1 << (2 * len(hashes) - 1).bit_length())
+    return np.packbits(np.bincount((hashes >> np.uint64(32)).astype(np.int64) & (bits - 1), minlength=bits) & 1, bitorder="little").tobytes()
+
+
+def least_difference(a: bytes, b: bytes) -> int:
+    """Hashes at least that only one of two sketched sets has."""
+    x, y = (int.from_bytes(s, "little") for s in (a, b))
+    for k in range(len(a) * 8, len(b) * 8, -1):
+        if k & (k - 1) == 0:
+            x = x >> k // 2 ^ x & (1 << k // 2) - 1
+    for k in range(len(b) * 8, len(a) * 8, -1):
+        if k & (k - 1) == 0:
+            y = y >> k // 2 ^ y & (1 << k // 2) - 1
+    return (x ^ y).bit_count()
+
+
+def sketches(rows: DataFrame, without: str | None = None) -> DataFrame:
+    """(row, n, sketch) of every row with words: n shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles = Shingler()
+        for batch in chosen(batches, without):
+            found = [(r, len(h), sketch(h)) for r, t in zip(batch.column(0).to_pylist(), batch.column(1)) if len(h := shingles(t.as_py()))]
+            yield pa.RecordBatch.from_arrays([pa.array([f[k] for f in found], kind) for k, kind in enumerate((pa.int64(), pa.int32(), pa.binary()))], names=["row", "n", "sketch"])
+
+    return rows.select("row", "text").mapInArrow(run, "row long, n int, sketch binary")
+
+
+def likely(pairs: DataFrame, drawn: DataFrame, least_share: float) -> DataFrame:
+    """The pairs (a, b) that sketches don't rule out: sets with the share differ in (1 - share) / (1 + share) of their sizes' sum at most."""
+    most = (1 - least_share) / (1 + least_share)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            own = [shingles(t).view(np.int64) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.list_(pa.int64()))], names=["row", "own"])
+            n, x, y = batch.column(2).to_numpy(), batch.column(3).to_pylist(), batch.column(4).to_pylist()
+            keep = [least_difference(p, q) <= most * k + 1e-6 for k, p, q in zip(n, x, y)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
+    a, b = (drawn.select(F.col("row").alias(k), F.col("n").alias(f"n_{k}"), F.col("sketch").alias(f"s_{k}")) for k in "ab")
+    # a pair of too different sizes can't reach the share
+    fit = pairs.join(a, "a").join(b, "b").where(F.least("n_a", "n_b") / F.greatest("n_a", "n_b") >= least_share)
+    return fit.select("a", "b", F.expr("cast(n_a as long) + n_b"), "s_a", "s_b").mapInArrow(run, "a long, b long")
+
+
+def verified(rows: DataFrame, pairs: DataFrame, drawn: DataFrame, least_share: float) -> DataFrame:
+    """The pairs (a, b) of row numbers whose texts share enough shingles; drawn has the sketches of their rows."""
+    spark = rows.sparkSession
     pairs = written(pairs, "near-pairs")
-    free_shuffles(rows.sparkSession)
+    free_shuffles(spark)
     if pairs.isEmpty():
         return pairs
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("row")).distinct()
-    sets = written(rows.join(wanted, "row", "left_semi").select("row", "text").mapInArrow(run, "row long, own array<long>"), "near-sets")
-    free_shuffles(rows.sparkSession)
-    sizes = sets.select("row", F.size("own").alias("n"))
-    a, b = (sizes.select(F.col("row").alias(k), F.col("n").alias(f"n_{k}")) for k in "ab")
-    # a pair of too different sizes can't reach the share
-    fit = pairs.join(a, "a").join(b, "b").where(F.least("n_a", "n_b") / F.greatest("n_a", "n_b") >= least_share)
-    a, b = (sets.select(F.col("row").alias(k), F.col("own").alias(f"own_{k}")) for k in "ab")
-    both = fit.join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("own_a", "own_b")))
-    return both.where(F.col("n") / (F.col("n_a") + F.col("n_b") - F.col("n")) >= least_share).select("a", "b")
+    left = written(likely(pairs, drawn, least_share), "near-likely")
+    discard(spark, pairs)
+    free_shuffles(spark)
+    if left.isEmpty():
+        return left
+    wanted = saved_rows(left.select(F.explode(F.array("a", "b")).alias("row")).distinct(), "near-wanted")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingles = Shingler()
+        for batch in chosen(batches, only=wanted):
+            own = [shingles(t.as_py()).view(np.int64) for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.list_(pa.int64()))], names=["row", "own"])
+
+    sets = written(rows.select("row", "text").mapInArrow(run, "row long, own array<long>"), "near-sets")
+    a, b = (sets.select(F.col("row").alias(k), F.col("own").alias(f"own_{k}"), F.size("own").alias(f"n_{k}")) for k in "ab")
+    both = left.join(a, "a").join(b, "b").withColumn("n", F.size(F.array_intersect("own_a", "own_b")))
+    near = written(both.where(F.col("n") / (F.col("n_a") + F.col("n_b") - F.col("n")) >= least_share).select("a", "b"), "near-verified")
+    discard(spark, left, sets)
+    free_shuffles(spark)
+    return near
 
 
 def superseded(rows: DataFrame, links: DataFrame) -> DataFrame:
@@ -186,23 +251,24 @@ def superseded(rows: DataFrame, links: DataFrame) -> DataFrame:
     return written(named.join(first, "root").where(F.col("row") != F.col("first.row")).select(F.col("row").alias("gone")), "near-gone")
 
 
-def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
-    """(gone): the rows of (row, doc_id, text) that a kept row stands for; row numbers are distinct."""
+def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE, without: str | None = None) -> DataFrame:
+    """(gone): the rows of (row, doc_id, text) that a kept row stands for; row numbers are distinct, those saved in `without` (saved_rows) take no part."""
     spark = rows.sparkSession
-    keys = keyed(rows, frequencies(rows), least_share)
+    keys = keyed(rows, frequencies(rows, without), least_share, without)
     # most keys are one text's alone; what is written and compared are the others
     shared = written(keys.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1").select("key"), "near-shared")
     found = written(keys.join(shared, "key", "left_semi"), "near-keys")
     left = written(found.join(found.groupBy("row").agg(F.count(F.lit(1)).alias("links")), "row"), "near-linked")
     discard(spark, shared, found)
     free_shuffles(spark)
+    drawn = written(sketches(rows, without), "near-sketches")
     linear, gone = left.count(), []
     for _ in range(ROUNDS):
         # the row of most shared keys is the likeliest to be what the others were copied from
         pivots = left.groupBy("key").agg(F.max(F.struct("links", F.expr("-row AS other"), "n")).alias("p"), F.count(F.lit(1)).alias("many")).where("many > 1")
         pivots = written(pivots.select("key", F.expr("-p.other AS row"), "p.n", F.lit(0).alias("at")), "near-pivots")
         star = met(pivots, left, "a.row <> b.row", least_share, first=False)
-        gone.append(superseded(rows, verified(rows, star, least_share)))
+        gone.append(superseded(rows, verified(rows, star, drawn, least_share)))
         # a pivot has met its whole key, so it leaves the key; rows that went leave all keys
         rest = left.join(gone[-1], F.col("row") == F.col("gone"), "left_anti").join(pivots.select("key", F.col("row").alias("pivot")), "key", "left").where("pivot is null or row <> pivot")
         rest = written(rest.drop("pivot"), "near-left")
@@ -211,6 +277,6 @@ def near_copies(rows: DataFrame, least_share: float = LEAST_SHARE) -> DataFrame:
         free_shuffles(spark)
         if (left.groupBy("key").count().agg(F.sum(F.expr("count * (count - 1) / 2"))).first()[0] or 0) <= linear:
             break
-    gone.append(superseded(rows, verified(rows, met(left, left, "a.row < b.row", least_share, first=True), least_share)))
-    discard(spark, left)
+    gone.append(superseded(rows, verified(rows, met(left, left, "a.row < b.row", least_share, first=True), drawn, least_share)))
+    discard(spark, left, drawn)
     return reduce(DataFrame.union, gone)

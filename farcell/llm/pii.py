@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from farcell.llm.boosting import BoostedTrees
-from farcell.llm.common import fresh, small_batches, widened
+from farcell.llm.common import fresh, small_batches, tidy, widened
 from farcell.llm.spans import Span, blanked, scan_table
 from farcell.llm.token_files import text_chunks
 
@@ -275,6 +275,7 @@ def redacted(docs: DataFrame, text_col: str = "text") -> DataFrame:
     name = fresh(docs, "redacted")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tidy()
         for batch in batches:
             at = batch.schema.get_field_index(text_col)
             texts, out = batch.column(at).to_pylist(), []

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farcell.llm.common import discard, fresh, id_and_text, small_batches, widened, written
+from farcell.llm.common import fresh, id_and_text, saved_rows, small_batches, tidy, widened, without_rows, written
 from farcell.llm.graph import components
 from farcell.llm.near_copies import near_copies
 
@@ -182,11 +182,13 @@ def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int =
 
     With least_share, of the rows that are left one of each group of near copies by shared five-word shingles (near_copies).
 
-    Rows get a number of their own, written with them, as ids may repeat; only numbers and fingerprints are grouped.
+    Rows get a number of their own, written with them, as ids may repeat; only numbers and fingerprints are grouped, and
+    rows go by their part's file of numbers (saved_rows), so no text is shuffled at any size.
     """
     bits, row = fresh(docs, "bits_"), fresh(docs, "row_")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tidy()
         for batch in batches:
             texts = batch.column(batch.schema.get_field_index(text_col))
             found = np.array([fingerprint(x.as_py() or "", shingle) for x in texts], np.uint64).view(np.int64)
@@ -203,8 +205,5 @@ def one_of_each_group(docs: DataFrame, max_bits: int = MAX_BITS, shingle: int =
     kept = named.select(F.col("first.row").alias("kept"))
     gone = written(rows.join(kept, F.col("row") == F.col("kept"), "left_anti").select(F.col("row").alias("gone")), "gone")
     if least_share is not None:
-        # the rows left are read several times: they are written in place of all rows, which nothing reads any more
-        left = written(marked.join(gone, F.col(row) == F.col("gone"), "left_anti"), "left")
-        discard(docs.sparkSession, marked)
-        marked, gone = left, near_copies(left.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), least_share)
-    return marked.join(gone, F.col(row) == F.col("gone"), "left_anti").drop(bits, row)
+        gone = gone.union(near_copies(marked.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), least_share, saved_rows(gone, "gone-rows")))
+    return without_rows(marked, saved_rows(gone, "all-gone"), row).drop(bits, row)

@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from farcell.llm.common import id_and_text
+from farcell.llm.common import filesystem, id_and_text
 from farcell.llm.encode import encoder
 
 BATCH_ROWS = 64
@@ -47,19 +47,13 @@ def text_chunks(texts: list[str]) -> Iterator[slice]:
         yield slice(begin, len(texts))
 
 
-def _filesystem(path: str):
-    from pyarrow import fs
-
-    return fs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (fs.LocalFileSystem(), path)
-
-
 class _Shard:
     """Writes ids of a growing stream as rows of seq_len, and the index beside them."""
 
     def __init__(self, path: str, seq_len: int, id_type: pa.DataType):
         self.seq_len, self.id_type = seq_len, id_type
         self.schema = pa.schema([("ids", pa.list_(id_type, seq_len)), ("mask", pa.list_(pa.bool_(), seq_len))])
-        self.fs, root = _filesystem(path)
+        self.fs, root = filesystem(path)
         self.fs.create_dir(root, recursive=True)
         number, own = TaskContext.get().partitionId(), uuid.uuid4().hex
         self.number, self.names = number, {k: (f"{root}/_{k}-{number:07d}-{own}", f"{root}/{k}-{number:07d}.arrow") for k in ("ids", "docs")}
@@ -135,7 +129,7 @@ def write_token_files(docs: DataFrame, path: str, vocabulary: str, end_id: int =
     for shard, n_docs, n_tokens in sorted(map(tuple, rows)):
         found.append((shard, n_docs, n_tokens, base))
         base += n_tokens
-    fs, root = _filesystem(path)
+    fs, root = filesystem(path)
     fs.create_dir(root, recursive=True)
     columns = list(zip(*found)) or [()] * 4
     table = pa.table({c: pa.array(x, kind) for (c, kind), x in zip((("shard", pa.int32()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("base", pa.int64())), columns)})
@@ -157,7 +151,7 @@ def _open(fs, path: str) -> pa.ipc.RecordBatchFileReader:
 
 def read_positions(path: str, shard: int, start: int, count: int) -> np.ndarray:
     """Ids start .. start + count of one shard by random access: only batches that hold them are touched."""
-    fs, root = _filesystem(path)
+    fs, root = filesystem(path)
     reader, parts = _open(fs, f"{root}/ids-{shard:07d}.arrow"), []
     seq_len = reader.schema.field("ids").type.list_size
     step = BATCH_ROWS * seq_len
@@ -169,7 +163,7 @@ def read_positions(path: str, shard: int, start: int, count: int) -> np.ndarray:
 
 def read_ids(path: str, start: int, count: int) -> np.ndarray:
     """Ids start .. start + count of the whole set by random access, across shards, from the files alone."""
-    fs, root = _filesystem(path)
+    fs, root = filesystem(path)
     with fs.open_input_file(f"{root}/{MANIFEST_FILE}") as f:
         table = pq.read_table(f)
     shards, sizes, bases = (table.column(c).to_numpy() for c in ("shard", "n_tokens", "base"))
@@ -187,7 +181,7 @@ def read_token_files(manifest: DataFrame, path: str) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of every document, from the files alone; a task reads a shard at a time."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fs, root = _filesystem(path)
+        fs, root = filesystem(path)
         for batch in batches:
             for row in batch.to_pylist():
                 shard, start = row["shard"], row["base"]

@@ -167,3 +167,58 @@ def test_shingles_do_not_depend_on_blocks(monkeypatch):
         monkeypatch.setattr(module, "BLOCK", size)
         assert (module.Shingler()(text) == want).all() and len(module.Shingler()("")) == 0
     assert len(want) == len({" ".join(text.lower().split()[k : k + 5]) for k in range(len(text.split()) - 4)})
+
+
+def test_near_dedup_moves_no_text_and_leaves_no_shingle_sets(spark):
+    """However many rows go, texts stay in their splits (before, joins with the rows that go shuffled them), and whole shingle sets don't stay on disk."""
+    import corpus_pipeline
+    from farcell.llm import common
+
+    base = [f"w{k}" for k in range(60)]
+    texts = [" ".join(base), " ".join(base[:-1]), " ".join(base[1:]), "other words", "other words", None]
+    key, had = "spark.sql.autoBroadcastJoinThreshold", set(common._MADE)
+    old = spark.conf.get(key)
+    spark.conf.set(key, "-1")
+    try:
+        kept = corpus_pipeline.near_dedup_stage(spark, docs(spark, texts).repartition(3), "")
+        assert "Exchange" not in kept._jdf.queryExecution().executedPlan().toString()
+        assert sorted(r.doc_id for r in kept.collect()) == [0, 3, 5]
+    finally:
+        spark.conf.set(key, old)
+    assert not [p for p in common._MADE - had if "near-sets" in p or "near-left" in p]
+
+
+def test_saved_rows_are_found_by_part(spark):
+    from farcell.llm.common import RowFiles, saved_rows
+
+    rows = [p << 33 | k for p in (0, 1, 7, 5000) for k in (0, 3, 4, 1000)]
+    files = RowFiles(saved_rows(spark.createDataFrame([(r,) for r in rows + [None]], "gone long").repartition(5), "test"))
+    asked = np.array(rows[::-1] + [1, 1001, 2 << 33, 7 << 33 | 5])
+    assert files.has(asked).tolist() == [True] * len(rows) + [False] * 4 and len(files.has(asked[:0])) == 0
+    none = RowFiles(saved_rows(spark.createDataFrame([], "gone long"), "test"))
+    assert not none.has(asked).any()
+
+
+def test_sketches_never_rule_out_a_near_pair():
+    from farcell.llm.near_copies import least_difference, sketch
+
+    rng = np.random.default_rng(4)
+    tight = 0
+    for n in (1, 2, 31, 32, 33, 500, 3000):
+        for m in (1, 30, 34, 64, 600, 3000):
+            a = rng.integers(0, 1 << 63, n, np.uint64)
+            b = np.unique(np.concatenate([a[: min(n, m)], rng.integers(0, 1 << 63, max(0, m - n), np.uint64)]))
+            true = len(set(a.tolist()) ^ set(b.tolist()))
+            assert least_difference(sketch(a), sketch(b)) <= true
+            c = rng.integers(0, 1 << 63, n, np.uint64)
+            tight += n > 30 and least_difference(sketch(a), sketch(c)) > n / 3
+    assert least_difference(sketch(a), sketch(a[::-1].copy())) == 0 and tight > 10
+
+
+def test_other_stages_drop_a_workers_encoder():
+    from farcell.llm import common, encode
+    from farcell.llm.entries import vocabulary
+
+    encode.encoder(vocabulary()).encode(["some words"])
+    common.tidy()
+    assert not encode._ENCODERS
