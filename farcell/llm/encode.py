@@ -11,6 +11,8 @@ import os
 import re
 from array import array
 
+import numpy as np
+
 #: Pieces kept in a worker's cache at most. It bounds memory only; results do not depend on it.
 CACHE_PIECES = 450_000
 #: Longest piece that is kept.
@@ -38,7 +40,7 @@ class Encoder:
         self.lines.pre_tokenizer = pre_tokenizers.Sequence(
             [pre_tokenizers.Split("\n", "removed"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)]
         )
-        self.width = [len(token) for token, _ in sorted(self.plain.get_vocab().items(), key=lambda x: x[1])]
+        self.width = np.array([len(token) for token, _ in sorted(self.plain.get_vocab().items(), key=lambda x: x[1])], np.int64)
         self.known: dict[str, bytes] = {}
 
     def _whole(self, texts: list[str]) -> list[bytes]:
@@ -48,15 +50,13 @@ class Encoder:
         """Ids of " " + word for words made of letters alone."""
         calls = [words[i : i + CALL_WORDS] for i in range(0, len(words), CALL_WORDS)]
         got: dict[str, bytes] = {}
-        width = self.width
         for own, e in zip(calls, self.lines.encode_batch_fast([" " + "\n ".join(x) for x in calls], add_special_tokens=False)):
-            ids, at = e.ids, 0
-            for word in own:
-                left, begin = len(word.encode()) + 1, at
-                while left > 0:
-                    left -= width[ids[at]]
-                    at += 1
-                got[word] = array("I", ids[begin:at]).tobytes()
+            ids = np.array(e.ids, np.uint32)
+            # a word ends with the token at which the bytes so far, its blank among them, are all read
+            ends = np.cumsum([len(x) + 1 if x.isascii() else len(x.encode()) + 1 for x in own])
+            at = ((np.searchsorted(np.cumsum(self.width[ids]), ends) + 1) * 4).tolist()
+            raw = ids.astype("<u4").tobytes()
+            got |= zip(own, [raw[i:j] for i, j in zip([0, *at], at)])
         return got
 
     def encode(self, texts: list[str]) -> list[bytes]:

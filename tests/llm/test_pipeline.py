@@ -161,3 +161,11 @@ def test_pipeline_stages_against_brute_force(spark, sf, plain):
     got = corpus_pipeline.STAGES[4][1](spark, kept, sf).collect()
     check_packing(got, fourth.values(), plain)
     assert len(corpus_pipeline.run(spark, sf).collect()) == len(got)
+
+
+def test_words_of_one_call_are_cut_by_their_bytes(plain):
+    e = Encoder(vocabulary())
+    words = ["a", "é", "word", "日本語", "ß", "unlikelyword" * 3, "ñandú"] * 200 + [f"w{'x' * k}" for k in range(40)]
+    got = e._words(words)  # over several calls of the library
+    assert {w: list(array("I", ids)) + [0] for w, ids in got.items()} == {w: plain(" " + w) for w in set(words)}
+    assert e._words([]) == {}
