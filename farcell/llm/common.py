@@ -167,6 +167,11 @@ def tidy() -> None:
     """Gives back what tasks of other operators left in this Python worker: Spark keeps workers, and so their caches and free lists."""
     if encode := sys.modules.get("farcell.llm.encode"):
         encode.forget()
+    give_back()
+
+
+def give_back() -> None:
+    """Gives memory that is free in this process back to the system."""
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)

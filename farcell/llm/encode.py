@@ -13,8 +13,12 @@ from array import array
 
 import numpy as np
 
+from farcell.llm.common import give_back
+
 #: Pieces kept in a worker's cache at most. It bounds memory only; results do not depend on it.
-CACHE_PIECES = 450_000
+CACHE_PIECES = 300_000
+#: Places of the table of pieces met before, by hash, a byte each; two pieces in one place only make the second be kept early.
+MET_PLACES = 1 << 21
 #: Longest piece that is kept.
 CACHE_CHARS = 48
 #: Words that one call of the library gets.
@@ -42,6 +46,8 @@ class Encoder:
         )
         self.width = np.array([len(token) for token, _ in sorted(self.plain.get_vocab().items(), key=lambda x: x[1])], np.int64)
         self.known: dict[str, bytes] = {}
+        self.met = bytearray(MET_PLACES)
+        give_back()  # what reading the vocabulary took for a while
 
     def _whole(self, texts: list[str]) -> list[bytes]:
         return [array("I", e.ids).tobytes() for e in self.plain.encode_batch_fast(texts, add_special_tokens=False)]
@@ -90,7 +96,15 @@ class Encoder:
         rest = [x for x in new if x not in simple]
         got |= zip(rest, self._whole([" " + x for x in rest]))
         if len(known) <= CACHE_PIECES:
-            known.update((k, v) for some in (got, words) for k, v in some.items() if len(k) <= CACHE_CHARS)
+            # most pieces never come again, so one is kept the second time that it is new
+            met = self.met
+            for k, v in (words | got).items():
+                if len(k) <= CACHE_CHARS:
+                    at = hash(k) % MET_PLACES
+                    if met[at]:
+                        known[k] = v
+                    else:
+                        met[at] = 1
         return got
 
 

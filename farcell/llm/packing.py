@@ -25,10 +25,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from farcell.llm.common import id_and_text, written
+from farcell.llm.common import give_back, id_and_text, written
 from farcell.llm.encode import encoder
 from farcell.llm.token_files import text_chunks
 
+#: Characters that are encoded in one go: their words, a string each, are most of what a task needs beside the encoder.
+PIECE_CHARS = 500_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, split int, nth long"
 
 
@@ -44,12 +46,13 @@ def encode_pieces(docs: DataFrame, vocabulary: str, end_id: int = 0, capacity: i
     """A row for each piece, with its rank `nth` among pieces of its length in its split."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()
         encode, seen, split = encoder(vocabulary).encode, Counter(), TaskContext.get().partitionId()
         end = np.array([end_id], np.uint32).tobytes()
         schema = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), *((c, pa.int64()) for c in ("start", "length", "ids_crc32")), ("split", pa.int32()), ("nth", pa.int64())])
         for batch in batches:
             doc_ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for part in text_chunks(texts):
+            for part in text_chunks(texts, PIECE_CHARS):
                 rows = []
                 for doc_id, ids in zip(doc_ids[part], encode(texts[part])):
                     ids += end

@@ -35,11 +35,11 @@ MANIFEST_FILE = "manifest.parquet"
 CHUNK_CHARS = 3_000_000
 
 
-def text_chunks(texts: list[str]) -> Iterator[slice]:
-    """Slices of the list with about CHUNK_CHARS characters each, one text at least."""
+def text_chunks(texts: list[str], chars: int = CHUNK_CHARS) -> Iterator[slice]:
+    """Slices of the list with about `chars` characters each, one text at least."""
     begin = total = 0
     for i, text in enumerate(texts):
-        if total and total + len(text) > CHUNK_CHARS:
+        if total and total + len(text) > chars:
             yield slice(begin, i)
             begin, total = i, 0
         total += len(text)

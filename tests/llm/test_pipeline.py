@@ -1,10 +1,14 @@
 """Packing, token files, and the pipeline's stages against brute force on small tables."""
 
+import random
 import re
+import tracemalloc
 import zlib
 from array import array
 from collections import defaultdict
+from types import SimpleNamespace
 
+import pyarrow as pa
 import pytest
 from helpers import docs, groups_of
 from test_dedup import plain_fingerprint
@@ -169,3 +173,32 @@ def test_words_of_one_call_are_cut_by_their_bytes(plain):
     got = e._words(words)  # over several calls of the library
     assert {w: list(array("I", ids)) + [0] for w, ids in got.items()} == {w: plain(" " + w) for w in set(words)}
     assert e._words([]) == {}
+
+
+def test_encoder_keeps_pieces_that_come_again(plain):
+    e = Encoder(vocabulary())
+    words = random.Random(1).sample([a + b + c for a in "abcdefghij" for b in ("", "é", "ou", "str") for c in ("ing", "zq", "mm,", "7")], 120)
+    often, rare = words[:20], words[20:]
+    for k in range(5):  # new, met, kept, kept, kept
+        texts = [" ".join(["x", *often, *rare[20 * k : 20 * k + 20]])]
+        assert [list(array("I", ids)) + [0] for ids in e.encode(texts)] == [plain(t) for t in texts]
+    assert set(often) <= e.known.keys() and len(set(rare) & e.known.keys()) <= 2  # two pieces seldom share a place
+
+
+def test_packing_holds_the_words_of_few_texts(monkeypatch, plain):
+    """A task's Python memory beside the encoder's cache, over a full Arrow batch of texts."""
+    monkeypatch.setattr(packing, "id_and_text", lambda *_: SimpleNamespace(mapInArrow=lambda run, schema: run))
+    monkeypatch.setattr(packing, "TaskContext", SimpleNamespace(get=lambda: SimpleNamespace(partitionId=lambda: 0)))
+    rng = random.Random(2)
+    words = ["".join(rng.choices("abcdefghijklmnop", k=4)) for _ in range(2000)]
+    texts = [" ".join(rng.choices(words, k=600)) for _ in range(1000)]
+    batch = pa.RecordBatch.from_pydict({"doc_id": pa.array(range(1000), pa.int64()), "text": texts})
+    run = packing.encode_pieces(None, vocabulary())
+    for _ in run(iter([batch])):  # the encoder and its cache
+        pass
+    tracemalloc.start()
+    got = [r for out in run(iter([batch])) for r in out.to_pylist()]
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert [r["ids_crc32"] for r in got[:3]] == [crc(plain(t)) for t in texts[:3]] and len({r["doc_id"] for r in got}) == 1000
+    assert most < 25_000_000
