@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from farcell.llm.common import free_shuffles, load, written
+from farcell.llm.common import free_heaps, free_shuffles, load, written
 from farcell.llm.decontam import without_contaminated
 from farcell.llm.entries import vocabulary
 from farcell.llm.language import identified_only
@@ -27,24 +27,28 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one document, the one with the least doc_id, of each group of near copies: by SimHash, then by shared five-word shingles."""
     free_shuffles(spark)
+    free_heaps(spark)
     return one_of_each_group(docs, least_share=LEAST_SHARE)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold a benchmark item."""
     free_shuffles(spark)
+    free_heaps(spark)
     return without_contaminated(docs, load(spark, sf_dir, "benchmark"))
 
 
 def redaction_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces personal data in texts and counts the characters anew."""
     free_shuffles(spark)
+    free_heaps(spark)
     return redacted(docs).withColumn("n_chars", F.when(F.col("text").isNotNull(), F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sequences of at most 2048 tokens."""
     free_shuffles(spark)
+    free_heaps(spark)
     return pack(docs, vocabulary())
 
 

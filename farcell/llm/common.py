@@ -76,6 +76,14 @@ def free_shuffles(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def free_heaps(spark: SparkSession) -> None:
+    """Has each executor's JVM collect its garbage, after which it gives the heap that it does not need back to the system; a heap
+    that shuffles have filled stays in memory else, beside the Python workers of all that follows. One task an executor, which the
+    scheduler deals to idle executors in turn; where others run, an executor may be left out."""
+    n = max(1, spark.sparkContext._jsc.sc().getExecutorMemoryStatus().size() - 1)  # the driver is counted, too
+    spark.range(0, n, 1, n).select(F.java_method(F.lit("java.lang.System"), F.lit("gc"))).collect()
+
+
 def filesystem(path: str):
     """(file system, path in it) for a folder that tasks read and write themselves."""
     from pyarrow import fs

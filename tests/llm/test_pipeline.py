@@ -202,3 +202,19 @@ def test_packing_holds_the_words_of_few_texts(monkeypatch, plain):
     tracemalloc.stop()
     assert [r["ids_crc32"] for r in got[:3]] == [crc(plain(t)) for t in texts[:3]] and len({r["doc_id"] for r in got}) == 1000
     assert most < 25_000_000
+
+
+def test_stages_begin_with_small_heaps(spark, sf, monkeypatch):
+    """Each stage behind the first has the driver's heap collected, and in a task the executor's (in local mode both are one)."""
+
+    def collections():
+        beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+        return sum(b.getCollectionCount() for b in beans if "Old" in b.getName() or "MarkSweep" in b.getName())
+
+    for name in ("one_of_each_group", "without_contaminated", "redacted", "pack"):
+        monkeypatch.setattr(corpus_pipeline, name, lambda table, *_, **__: table)
+    table = docs(spark, ["a"])
+    for _, stage in corpus_pipeline.STAGES[1:]:
+        before = collections()
+        stage(spark, table, sf)
+        assert collections() >= before + 2
